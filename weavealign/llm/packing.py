@@ -6,9 +6,8 @@ windows; in a group, differencing starts from one partial partition an item (its
 merges the two of the largest spread with opposing order, largest slot to smallest, until one partition is left.
 If a slot is above the capacity, the group tries again with one window more.
 
-Token ids: byte-level BPE of the given tokenizer file. Text between single blanks is tokenised apart (the
-pre-tokenizer never joins across them) and remembered by a bounded table, so most words cost one look-up. The ranks
-are read from the same file as the ids; tests hold them against the tokenizer library on whole texts.
+Token ids: byte-level BPE with the vocabulary of the given tokenizer file, which gives both ids and merge ranks; tests
+hold the ids against the tokenizer library on whole texts.
 
 Defined cases: null text: empty, so only the end id; repeated rows: packed each; null doc_id: packed, with a null doc_id;
 special tokens' strings in a text are ordinary text; empty table: empty result.
@@ -30,8 +29,6 @@ from pyspark.sql import functions as F
 from weavealign.llm.common import Workspace, ship, table
 
 CAPACITY, END, PART, WINDOWS = 2048, 1, 512, 192
-#: Entries of a worker's table of tokenised words.
-REMEMBERED = 300_000
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
 
 
@@ -50,46 +47,9 @@ class ByteBpe:
         from weavealign import _tokenizer_assets
 
         self.bpe = tiktoken.Encoding("byte_bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
-        self.known: dict[str, bytes] = {}
-
-    def ids(self, text: str) -> bytes:
-        return np.array(self.bpe.encode_ordinary(text), "<u4").tobytes()
 
     def encode(self, text: str) -> bytes:
-        words = text.split(" ")
-        known, out = self.known, []
-        if len(known) > REMEMBERED:
-            known.clear()
-        try:
-            return b"".join([known[words[0]], *[known[w] for w in map(" ".__add__, words[1:])]])
-        except KeyError:
-            pass
-        if any(not w or w[0].isspace() or w[-1].isspace() for w in words):
-            return self.ids(text) if len(words) < 4 else self._mixed(words)
-        for k, w in enumerate(words):
-            w = f" {w}" if k else w
-            if (x := known.get(w)) is None:
-                x = self.ids(w)
-                if len(w) < 40:
-                    known[w] = x
-            out.append(x)
-        return b"".join(out)
-
-    def _mixed(self, words: list[str]) -> bytes:
-        """As encode, where blanks stand next to other white space: such runs stay in one part."""
-        known, out, part = self.known, [], words[0]
-        for k in range(1, len(words) + 1):
-            if k < len(words) and (not part or part[-1].isspace() or not words[k] or words[k][0].isspace()):
-                part += " " + words[k]
-                continue
-            if (x := known.get(part)) is None:
-                x = self.ids(part)
-                if len(part) < 40:
-                    known[part] = x
-            out.append(x)
-            if k < len(words):
-                part = " " + words[k]
-        return b"".join(out)
+        return np.array(self.bpe.encode_ordinary(text), "<u4").tobytes()
 
 
 _coders: dict[str, ByteBpe] = {}
