@@ -104,12 +104,14 @@ def hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
     return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(U))
 
 
-def iter_words(data: np.ndarray, offsets: np.ndarray, fold: bool = False, hashed: bool = True) -> Iterator[Words]:
+def iter_words(data: np.ndarray, offsets: np.ndarray, fold: bool | np.ndarray = False, hashed: bool = True) -> Iterator[Words]:
+    """fold: a table of bytes to read instead of each byte, or True for lower case A-Z."""
+    byte = FOLD if fold is True else fold
     lo, n = 0, len(offsets) - 1
     while lo < n:
         hi = max(lo + 1, int(np.searchsorted(offsets, offsets[lo] + CHUNK, "right")) - 1)
         part = data[offsets[lo] : offsets[hi]]
-        part = FOLD[part] if fold else part
+        part = part if byte is False else byte[part]
         rows = (offsets[lo : hi + 1] - offsets[lo]).astype(np.int64)
         if len(part) <= 2 * CHUNK:
             s, e = bounds(part, rows)
