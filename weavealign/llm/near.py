@@ -6,14 +6,14 @@ of their l-prefixes (size - ceil(t * size) + l first shingles). Each document pi
 costs rows, but a pair then needs min(l, l') common prefix shingles before it is verified, which shuts out
 documents that merely share a passage. Verification counts the whole sets.
 
-Equal sets are one class from the start. Then each prefix shingle's documents form a star round its smallest id;
-the stars' well-supported pairs are verified and joined to components. Only pairs of different components are
+Equal sets are one class from the start. Then each prefix shingle's documents form a star round the one with the
+smallest part of rare shingles (of many edited copies, that is the text they come from); the stars' well-supported pairs are verified and joined to components. Only pairs of different components are
 counted, one side always outside the shingle's first component, so that thousands of near copies of one text
 cost a star and no square. No pair that could be a link between components is left out, so components are exact.
 
 Defined cases: null, empty or blank text: no shingles, linked with nothing; fewer words than the shingle: the whole
 sequence is one shingle; null doc_id: n_shingles with a null component_id, linked with nothing; repeated
-rows of one doc_id: one row out for each row in, and their component is that of any of them.
+rows of one doc_id: one row out for each row in; where their texts differ, a link of either is a link of the id.
 """
 
 from __future__ import annotations
@@ -34,8 +34,8 @@ SHINGLE, PERCENT = 5, 75
 COUNTERS, BLOCK = 1 << 20, 1 << 10
 #: Cost model: how many other documents a shingle of no standing is expected in.
 BASE_RATE = 0.005
-#: Rows of one shingle dealt to so many sub-groups where its level says it is frequent.
-SALTS = 64
+#: Size, required matches and part of rare shingles share one number beside each prefix shingle.
+MATCH_BITS, RARE_BITS = 14, 10
 
 
 def _shingles(w: Words, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -105,7 +105,7 @@ def prefix_match(n: int, excess: np.ndarray, percent: int) -> int:
     best, at = 1, None
     run = np.cumsum(excess + BASE_RATE)
     l = 1  # noqa: E741
-    while least + l <= n and l <= max(1, n // 8):
+    while least + l <= n and l <= max(1, n // 8) and l < 1 << MATCH_BITS:
         cost = least + l + 2 * n * run[least + l - 1] / l
         if at is None or cost < at:
             best, at = l, cost
@@ -125,7 +125,7 @@ def _ordered(w: Words, width: int, level: np.ndarray) -> list[np.ndarray]:
 
 
 def _profile(width: int, percent: int, sketched):
-    """Rows (doc_id, th, text) -> (doc_id, th, n, fp1, fp2, l, prefix)."""
+    """Rows (doc_id, th, text) -> (doc_id, th, n, fp1, fp2, meta, cold, prefix); cold: prefix shingles of level 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         level, excess = sketched.value
@@ -133,12 +133,14 @@ def _profile(width: int, percent: int, sketched):
         for b in batches:
             for w in iter_words(*text_buffers(b.column(2)), fold=True):
                 sets = _ordered(w, width, level)
-                n, match, take = np.array([len(x) for x in sets]), [], []
+                n, meta, take, cold = np.array([len(x) for x in sets]), [], [], []
                 for x in sets:
                     c = ((x << U(4)) >> U(64 - shift)).astype(np.int64)
                     m = prefix_match(len(x), excess[c], percent) if len(x) else 0
-                    match.append(m)
+                    rare = int(np.searchsorted(x, U(1 << 60)))
+                    meta.append((len(x) << MATCH_BITS | m) << RARE_BITS | rare * ((1 << RARE_BITS) - 1) // max(1, len(x)))
                     take.append(x[: len(x) - (percent * len(x) + 99) // 100 + m])
+                    cold.append(min(rare, len(take[-1])))
                 flat = np.concatenate(sets)
                 off = np.concatenate([[0], np.cumsum(n)])
                 fp = []
@@ -148,8 +150,8 @@ def _profile(width: int, percent: int, sketched):
                     fp.append(signed(c[off[1:]] - c[off[:-1]]))
                 size = np.array([len(x) for x in take])
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0).slice(w.lo, w.hi - w.lo), b.column(1).slice(w.lo, w.hi - w.lo), pa.array(n.astype(np.int32)), pa.array(fp[0]), pa.array(fp[1]), pa.array(match, pa.int32()), pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]).astype(np.int32)), pa.array(signed(np.concatenate(take))))],
-                    ["doc_id", "th", "n", "fp1", "fp2", "l", "prefix"],
+                    [b.column(0).slice(w.lo, w.hi - w.lo), b.column(1).slice(w.lo, w.hi - w.lo), pa.array(n.astype(np.int32)), pa.array(fp[0]), pa.array(fp[1]), pa.array(meta, pa.int64()), pa.array(cold, pa.int32()), pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]).astype(np.int32)), pa.array(signed(np.concatenate(take))))],
+                    ["doc_id", "th", "n", "fp1", "fp2", "meta", "cold", "prefix"],
                 )
 
     return run
@@ -184,50 +186,62 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     ws = Workspace(spark, "near")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("th"), "text")
     sketched = spark.sparkContext.broadcast(levels(sketch(rows.select("text"), width)))  # a fixed 5 bytes a counter
-    profile = ws.keep(rows.mapInArrow(_profile(width, percent, sketched), "doc_id long, th long, n int, fp1 long, fp2 long, l int, prefix array<long>"), "profile")
+    profile = ws.keep(rows.mapInArrow(_profile(width, percent, sketched), "doc_id long, th long, n int, fp1 long, fp2 long, meta long, cold int, prefix array<long>"), "profile")
 
     # equal sets: one representative each
     some = profile.where("n > 0 AND doc_id IS NOT NULL")
     reps = some.groupBy("fp1", "fp2", "n").agg(F.min(F.struct("doc_id", "th")).alias("r"))
     reps = ws.keep(reps.select("fp1", "fp2", "n", F.col("r.doc_id").alias("rep"), F.col("r.th").alias("rth")), "reps")
-    own = some.select("doc_id", "th", "n", "l", "prefix").join(reps.select(F.col("rep").alias("doc_id"), F.col("rth").alias("th"), "n"), ["doc_id", "th", "n"], "left_semi").dropDuplicates(["doc_id", "th"])
-
-    # one row for each prefix shingle that two representatives share
-    each = own.select(F.col("doc_id").alias("rep"), "n", "l", F.explode("prefix").alias("s"))
+    own = some.select("doc_id", "th", "n", "meta", "cold", "prefix").join(reps.select(F.col("rep").alias("doc_id"), F.col("rth").alias("th"), "n"), ["doc_id", "th", "n"], "left_semi")
+
+    # one row for each prefix shingle that two representatives share, with the hub of its star
+    each = own.select(F.col("doc_id").alias("rep"), "n", "meta", F.posexplode("prefix").alias("at", "s"))
+    match = F.shiftright("meta", RARE_BITS).bitwiseAND((1 << MATCH_BITS) - 1).cast("int")
+    # lowest bit: does the shingle lie in the shorter prefix, which is enough beside a larger set?
+    short = F.col("at") < F.col("n") - F.ceil(2 * percent * F.col("n") / (100 + percent)) + match
+    each = each.select("rep", "s", (2 * F.col("meta") + short.cast("long")).alias("meta"))
     hot = F.shiftrightunsigned("s", 60) > 0
-    each = each.withColumn("salt", F.when(hot, F.pmod(F.xxhash64("rep"), F.lit(SALTS))).otherwise(F.lit(0)).cast("int"))
-    group = Window.partitionBy("s", "salt")
-    seen = each.select("*", F.min("rep").over(group).alias("hub"), F.max("rep").over(group).alias("end"))
-    seen = seen.where(hot | F.expr("hub < end")).drop("end")
-    shared = ws.keep(seen, "shared")
-
-    # stars: pairs with the smallest id of a shingle, where much of the prefix agrees
-    star = shared.where("rep > hub").groupBy("hub", "rep").agg(F.count(F.lit(1)).alias("k"), F.first("n").alias("n"), F.first("l").alias("l"))
-    across = shared.where(hot).groupBy("s", "salt", "hub").agg(F.lit(1).alias("one"))
-    first = across.groupBy("s").agg(F.min("hub").alias("first"))
-    across = across.join(first, "s").where("hub > first").groupBy(F.col("first").alias("hub"), F.col("hub").alias("rep")).agg(F.count(F.lit(1)).alias("k"))
+    order = F.struct(F.shiftright("meta", 1).bitwiseAND((1 << RARE_BITS) - 1).alias("rare"), F.col("rep").alias("hub"))
+    group = Window.partitionBy("s")
+    cold = each.where(~hot).select("*", F.min(order).over(group)["hub"].alias("hub"), F.min("rep").over(group).alias("low"), F.max("rep").over(group).alias("high"))
+    # frequent shingles are no window: their hubs are aggregated and joined
+    hubs = each.where(hot).groupBy("s").agg(F.min(order)["hub"].alias("hub"), F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high")
+    warm = each.where(hot).join(hubs, "s").select("rep", "meta", "s", "hub")
+    shared = cold.where("low < high").select("rep", "meta", "s", "hub").union(warm)
+    size, match = F.shiftright("meta", 1 + MATCH_BITS + RARE_BITS).cast("int"), F.shiftright("meta", 1 + RARE_BITS).bitwiseAND((1 << MATCH_BITS) - 1).cast("int")
+    shared = ws.keep(shared.select("s", "rep", "hub", size.alias("n"), match.alias("l"), (F.col("meta") % 2 == 1).alias("short")), "shared")
+
+    # stars: where much of the prefix agrees with a hub
+    star = shared.where("rep <> hub").groupBy("hub", "rep").agg(F.count(F.lit(1)).alias("k"), F.first("n").alias("n"), F.first("l").alias("l"))
     least = F.col("n") - F.floor((percent * F.col("n") + 99) / 100) + F.col("l")
-    strong = star.where(2 * F.col("k") >= least).select(F.col("hub").alias("u"), F.col("rep").alias("v")).union(across.where("k >= 8").select(F.col("hub").alias("u"), F.col("rep").alias("v"))).distinct()
-    strong = ws.keep(strong, "strong")
+    strong = ws.keep(star.where(3 * F.col("k") >= least).select(F.col("hub").alias("u"), F.col("rep").alias("v")), "strong")
 
     wanted = shared.select("rep").distinct()
     texts = reps.select("rep", "rth").join(wanted, "rep", "left_semi")
-    full = rows.join(texts, (rows["doc_id"] == texts["rep"]) & (rows["th"] == texts["rth"])).select("rep", "text").dropDuplicates(["rep"])
+    full = rows.join(texts, (rows["doc_id"] == texts["rep"]) & (rows["th"] == texts["rth"])).select("rep", "text")
     sets = ws.keep(full.mapInArrow(_sets(width, sketched), "rep long, shingles array<long>"), "sets")
     links = _verified(ws, strong, sets, percent, "links0")
     comp = ws.keep(components(ws, links, "c0"), "comp0")
 
     # what is left: pairs of different components with enough common prefix shingles
-    at = shared.select("s", "rep", "n", "l").join(comp.select(F.col("node").alias("rep"), "comp"), "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
+    # A rare prefix shingle that no other prefix holds is in no set whose prefix goes on to frequent shingles: such `dead`
+    # shingles bound what a document can have in common with those sets.
+    alive = shared.groupBy("rep").agg(F.count_if(F.shiftrightunsigned("s", 60) == 0).alias("alive"))
+    facts = own.groupBy(F.col("doc_id").alias("rep")).agg(F.min("cold").alias("cold"), F.min(F.size("prefix") > F.col("cold")).alias("far")).join(alive, "rep").select("rep", "far", (F.col("cold") - F.col("alive")).alias("dead"))
+    facts = ws.keep(facts, "facts")
+    at = shared.select("s", "rep", "n", "l", "short").join(comp.select(F.col("node").alias("rep"), "comp"), "rep", "left").withColumn("comp", F.coalesce("comp", "rep")).join(facts, "rep")
     open_ = at.groupBy("s").agg(F.min("comp").alias("head"), F.max("comp").alias("tail")).where("head < tail").drop("tail")
     live = ws.keep(at.join(open_, "s"), "live")
-    a = live.where("comp <> head").select("s", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("l").alias("la"), F.col("comp").alias("ca"))
-    b = live.select("s", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("l").alias("lb"), F.col("comp").alias("cb"), (F.col("comp") == F.col("head")).alias("inner"))
-    met = a.join(b, "s").where((F.col("ca") != F.col("cb")) & (F.col("inner") | (F.col("a") < F.col("b"))) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")))
+    a = live.where("comp <> head").select("s", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("l").alias("la"), F.col("short").alias("sa"), F.col("comp").alias("ca"), F.col("far").alias("fa"), F.col("dead").alias("da"))
+    b = live.select("s", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("l").alias("lb"), F.col("short").alias("sb"), F.col("comp").alias("cb"), F.col("far").alias("fb"), F.col("dead").alias("db"), (F.col("comp") == F.col("head")).alias("inner"))
+    smaller = F.struct("na", "a") < F.struct("nb", "b")
+    most = F.least(F.col("na") - F.when(F.col("fb"), F.col("da")).otherwise(0), F.col("nb") - F.when(F.col("fa"), F.col("db")).otherwise(0))
+    possible = (100 + percent) * most >= percent * (F.col("na") + F.col("nb"))
+    met = a.join(b, "s").where(possible & F.when(smaller, F.col("sa")).otherwise(F.col("sb")) & (F.col("ca") != F.col("cb")) & (F.col("inner") | (F.col("a") < F.col("b"))) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")))
     met = met.groupBy(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).agg(F.count(F.lit(1)).alias("k"), F.min(F.least("la", "lb")).alias("l"))
     more = _verified(ws, met.where("k >= l").select("u", "v"), sets, percent, "links1")
     final = ws.keep(components(ws, links.union(more), "c1"), "comp1")
-    ws.drop("shared", "strong", "sets", "live", "links0", "links1", "comp0", "c0-edges", "c1-edges")
+    ws.drop("shared", "facts", "strong", "sets", "live", "links0", "links1", "comp0", "c0-edges", "c1-edges")
 
     classes = reps.join(final, reps["rep"] == final["node"], "left").select("fp1", "fp2", "n", F.coalesce("comp", "rep").alias("comp"))
     own_class = profile.select("doc_id", "th", "n", "fp1", "fp2").join(classes, ["fp1", "fp2", "n"], "left")
