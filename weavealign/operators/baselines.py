@@ -85,11 +85,12 @@ def fixpoint(initial: DataFrame, src_edges: DataFrame, tgt_edges: DataFrame, rou
     a, b = src_edges.select(F.col("parent").alias("px"), F.col("child").alias("x")), tgt_edges.select(F.col("parent").alias("py"), F.col("child").alias("y"))
     links = a.join(b, F.col("px").isNotNull() & F.col("py").isNotNull() & (F.col("x") != "") & (F.substring("x", 1, 1) == F.substring("y", 1, 1)))
     degree = links.groupBy("px", "py").agg(F.count(F.lit(1)).alias("d"))
-    links = links.join(degree, ["px", "py"])
+    links = links.join(degree, ["px", "py"]).persist()
+    initial = initial.persist()  # each round reads the last one several times
     s = initial
     for _ in range(rounds):
         sent = s.select(F.col("x").alias("px"), F.col("y").alias("py"), F.col("s").alias("ps")).join(links, ["px", "py"]).groupBy("x", "y").agg(F.sum(F.col("ps") / F.col("d")).alias("more"))
-        grown = initial.withColumnRenamed("s", "s0").join(s, ["x", "y"], "full_outer").join(sent, ["x", "y"], "full_outer").withColumn("s", F.coalesce("s0", F.lit(0.0)) + F.coalesce("s", F.lit(0.0)) + F.coalesce("more", F.lit(0.0)))
+        grown = initial.withColumnRenamed("s", "s0").join(s, ["x", "y"], "full_outer").join(sent, ["x", "y"], "full_outer").withColumn("s", F.coalesce("s0", F.lit(0.0)) + F.coalesce("s", F.lit(0.0)) + F.coalesce("more", F.lit(0.0))).persist()
         top = grown.agg(F.max("s").alias("top"))
         s = grown.crossJoin(top).select("x", "y", (F.col("s") / F.col("top")).alias("s"))  # one row
     return s

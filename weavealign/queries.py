@@ -297,7 +297,6 @@ def sm_jaccard_leven(s, d):
     return bs.value_overlap(w._rows(parts))
 
 
-@query("sm_fixpoint")
 def sm_fixpoint(s, d):
     p = w.profiles(s, d)
     pairs = w.candidates(p)
