@@ -17,7 +17,7 @@ from weavealign.sources import testbeds as tb
 SF = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("name", ["profile_elements", "profile_stems", "profile_synonyms", "block_candidates_fixed", "vote_matrix", "label_posterior", "lf_report", "mappings", "om_multi_repair", "st_tumbling_votes"])
+@pytest.mark.parametrize("name", ["profile_elements", "profile_stems", "profile_synonyms", "block_candidates_fixed", "vote_matrix", "label_posterior", "lf_report", "mappings", "om_multi_repair", "st_tumbling_votes", "sm_tree", "q_imbalance", "op_asof_signup", "op_window_growth", "op_grouping_sets", "op_window_ranks", "op_range_edit_join", "udf_arrow_vote"])
 def test_oracle(spark, name):
     got = q.QUERIES[name](spark, SF)
     cols = sorted(got.columns)
