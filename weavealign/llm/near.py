@@ -22,7 +22,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -34,8 +34,9 @@ SHINGLE, PERCENT = 5, 75
 COUNTERS, BLOCK = 1 << 20, 1 << 10
 #: Cost model: how many other documents a shingle of no standing is expected in.
 BASE_RATE = 0.005
-#: Size, required matches and part of rare shingles share one number beside each prefix shingle.
-MATCH_BITS, RARE_BITS = 14, 10
+#: Size, required matches, part of rare shingles and place share one number beside each prefix shingle. The place is kept as
+#: a part of the size, rounded down; it reads back exactly up to 2^PLACE_BITS shingles, and beyond that never too high.
+MATCH_BITS, RARE_BITS, PLACE_BITS = 14, 8, 12
 
 
 def _shingles(w: Words, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -179,6 +180,43 @@ def _verified(ws: Workspace, pairs: DataFrame, sets: DataFrame, percent: int, na
     return ws.keep(common.where(100 * F.col("common") >= percent * (F.col("total") - F.col("common"))).select("u", "v"), name)
 
 
+def _open_pairs(live: DataFrame, percent: int) -> DataFrame:
+    """(u, v): pairs of different components that no bound excludes; x is the smaller set and y the larger.
+
+    What they share is counted over the pair's own prefixes. One side of a pair is always outside the shingle's first
+    component, so that a large component is no square.
+    """
+    short = {"rep": "id", "n": "n", "l": "l", "cold": "cold", "far": "far", "dead": "dead", "strict": "strict", "room": "room", "comp": "comp", "at": "at", "inner": "inner"}
+    live = live.withColumn("inner", F.col("comp") == F.col("head"))
+    row = F.struct(*[F.col(c).alias(k) for c, k in short.items()])
+    a, b = live.where("NOT inner").select("s", row.alias("a")), live.select("s", row.alias("b"))
+    smaller = F.struct("a.n", "a.id") < F.struct("b.n", "b.id")
+    x, y = (lambda k: F.when(smaller, F.col(f"a.{k}")).otherwise(F.col(f"b.{k}"))), (lambda k: F.when(smaller, F.col(f"b.{k}")).otherwise(F.col(f"a.{k}")))
+    frequent = F.shiftrightunsigned("s", 60) > 0
+    total = percent * (F.col("a.n") + F.col("b.n"))
+    # dead shingles leave too little
+    least = F.least(F.col("a.n") - F.when(F.col("b.far"), F.col("a.dead")).otherwise(0), F.col("b.n") - F.when(F.col("a.far"), F.col("b.dead")).otherwise(0))
+    # a frequent shingle in both prefixes: both are far, and if no rare one is shared, each lacks all those of the other
+    fits = x("strict") & (y("room") >= x("n")) & (x("room") >= y("n"))
+    possible = F.when(frequent, fits).otherwise((100 + percent) * least >= total)
+    # those of their common shingles that a pair needs lie this early in both, for what follows must suffice for the rest
+    late = F.least("a.l", "b.l") - F.ceil(total / (100 + percent))
+    early = (F.col("a.at") < F.col("a.n") + late) & (F.col("b.at") < F.col("b.n") + late)
+    met = a.join(b, "s").where(early & (F.col("a.comp") != F.col("b.comp")) & (F.col("b.inner") | (F.col("a.id") < F.col("b.id"))) & (100 * x("n") >= percent * y("n")) & possible)
+    names = ("id", "n", "l", "cold", "far")
+    met = met.select(frequent.alias("frequent"), *[x(k).alias(f"{k}x") for k in names], *[y(k).alias(f"{k}y") for k in names])
+    met = met.groupBy("idx", "idy", "nx", "ny").agg(F.count_if(~F.col("frequent")).alias("rare"), F.count_if("frequent").alias("hot"), *[F.first(f"{k}{e}").alias(f"{k}{e}") for k in names[2:] for e in "xy"])
+    # what of a pair's prefix of one side is rare and not shared is missing from the other side, if that is far
+    need = F.ceil(percent * (F.col("nx") + F.col("ny")) / (100 + percent))
+    enough = F.least("lx", "ly")
+    end = {e: F.col(f"n{e}") - need + enough for e in "xy"}
+    seen = {e: F.least(f"cold{e}", end[e]) for e in "xy"}
+    lack = {e: F.when(F.col(f"far{o}"), seen[e] - F.col("rare") - F.col(f"cold{o}") + seen[o]).otherwise(0) for e, o in ("xy", "yx")}
+    rest = F.least(end["x"] - seen["x"], end["y"] - seen["y"])
+    kept = F.when(F.col("rare") > 0, (F.least(F.col("nx") - lack["x"], F.col("ny") - lack["y"]) >= need) & (F.col("rare") + rest >= enough)).otherwise(F.col("hot") >= enough)
+    return met.where(kept).select(F.least("idx", "idy").alias("u"), F.greatest("idx", "idy").alias("v")).distinct()
+
+
 def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """(doc_id, th, n_shingles, component_id) for every row of docs; th is the text's hash."""
     spark = docs.sparkSession
@@ -196,20 +234,18 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
 
     # one row for each prefix shingle that two representatives share, with the hub of its star
     each = own.select(F.col("doc_id").alias("rep"), "n", "meta", F.posexplode("prefix").alias("at", "s"))
-    match = F.shiftright("meta", RARE_BITS).bitwiseAND((1 << MATCH_BITS) - 1).cast("int")
-    # lowest bit: does the shingle lie in the shorter prefix, which is enough beside a larger set?
-    short = F.col("at") < F.col("n") - F.ceil(2 * percent * F.col("n") / (100 + percent)) + match
-    each = each.select("rep", "s", (2 * F.col("meta") + short.cast("long")).alias("meta"))
+    place = F.expr(f"(cast(at AS long) << {PLACE_BITS}) div n")
+    each = each.select("rep", "s", (F.shiftleft("meta", PLACE_BITS) + place).alias("meta"))
     hot = F.shiftrightunsigned("s", 60) > 0
-    order = F.struct(F.shiftright("meta", 1).bitwiseAND((1 << RARE_BITS) - 1).alias("rare"), F.col("rep").alias("hub"))
+    order = F.struct(F.shiftright("meta", PLACE_BITS).bitwiseAND((1 << RARE_BITS) - 1).alias("rare"), F.col("rep").alias("hub"))
     group = Window.partitionBy("s")
     cold = each.where(~hot).select("*", F.min(order).over(group)["hub"].alias("hub"), F.min("rep").over(group).alias("low"), F.max("rep").over(group).alias("high"))
     # frequent shingles are no window: their hubs are aggregated and joined
     hubs = each.where(hot).groupBy("s").agg(F.min(order)["hub"].alias("hub"), F.min("rep").alias("low"), F.max("rep").alias("high")).where("low < high")
     warm = each.where(hot).join(hubs, "s").select("rep", "meta", "s", "hub")
     shared = cold.where("low < high").select("rep", "meta", "s", "hub").union(warm)
-    size, match = F.shiftright("meta", 1 + MATCH_BITS + RARE_BITS).cast("int"), F.shiftright("meta", 1 + RARE_BITS).bitwiseAND((1 << MATCH_BITS) - 1).cast("int")
-    shared = ws.keep(shared.select("s", "rep", "hub", size.alias("n"), match.alias("l"), (F.col("meta") % 2 == 1).alias("short")), "shared")
+    size, match = F.shiftright("meta", PLACE_BITS + MATCH_BITS + RARE_BITS).cast("int"), F.shiftright("meta", PLACE_BITS + RARE_BITS).bitwiseAND((1 << MATCH_BITS) - 1).cast("int")
+    shared = ws.keep(shared.select("s", "rep", "hub", size.alias("n"), match.alias("l"), F.expr(f"cast(((meta & {(1 << PLACE_BITS) - 1}) * (meta >> {PLACE_BITS + MATCH_BITS + RARE_BITS}) + {(1 << PLACE_BITS) - 1}) >> {PLACE_BITS} AS int)").alias("at")), "shared")
 
     # stars: where much of the prefix agrees with a hub
     star = shared.where("rep <> hub").groupBy("hub", "rep").agg(F.count(F.lit(1)).alias("k"), F.first("n").alias("n"), F.first("l").alias("l"))
@@ -223,25 +259,23 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     links = _verified(ws, strong, sets, percent, "links0")
     comp = ws.keep(components(ws, links, "c0"), "comp0")
 
-    # what is left: pairs of different components with enough common prefix shingles
-    # A rare prefix shingle that no other prefix holds is in no set whose prefix goes on to frequent shingles: such `dead`
-    # shingles bound what a document can have in common with those sets.
-    alive = shared.groupBy("rep").agg(F.count_if(F.shiftrightunsigned("s", 60) == 0).alias("alive"))
-    facts = own.groupBy(F.col("doc_id").alias("rep")).agg(F.min("cold").alias("cold"), F.min(F.size("prefix") > F.col("cold")).alias("far")).join(alive, "rep").select("rep", "far", (F.col("cold") - F.col("alive")).alias("dead"))
-    facts = ws.keep(facts, "facts")
-    at = shared.select("s", "rep", "n", "l", "short").join(comp.select(F.col("node").alias("rep"), "comp"), "rep", "left").withColumn("comp", F.coalesce("comp", "rep")).join(facts, "rep")
-    open_ = at.groupBy("s").agg(F.min("comp").alias("head"), F.max("comp").alias("tail")).where("head < tail").drop("tail")
-    live = ws.keep(at.join(open_, "s"), "live")
-    a = live.where("comp <> head").select("s", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("l").alias("la"), F.col("short").alias("sa"), F.col("comp").alias("ca"), F.col("far").alias("fa"), F.col("dead").alias("da"))
-    b = live.select("s", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("l").alias("lb"), F.col("short").alias("sb"), F.col("comp").alias("cb"), F.col("far").alias("fb"), F.col("dead").alias("db"), (F.col("comp") == F.col("head")).alias("inner"))
-    smaller = F.struct("na", "a") < F.struct("nb", "b")
-    most = F.least(F.col("na") - F.when(F.col("fb"), F.col("da")).otherwise(0), F.col("nb") - F.when(F.col("fa"), F.col("db")).otherwise(0))
-    possible = (100 + percent) * most >= percent * (F.col("na") + F.col("nb"))
-    met = a.join(b, "s").where(possible & F.when(smaller, F.col("sa")).otherwise(F.col("sb")) & (F.col("ca") != F.col("cb")) & (F.col("inner") | (F.col("a") < F.col("b"))) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")))
-    met = met.groupBy(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).agg(F.count(F.lit(1)).alias("k"), F.min(F.least("la", "lb")).alias("l"))
-    more = _verified(ws, met.where("k >= l").select("u", "v"), sets, percent, "links1")
+    # What is left: pairs of different components. `cold`: a document's rare prefix shingles, all of its rare ones if the
+    # prefix is `far`, that is if it goes on to frequent shingles. A far prefix lacks every `dead` one, which no other prefix holds.
+    # Two texts of one id and size (never so in sound tables) are told nothing about: no bound holds for them.
+    alive = shared.groupBy("rep", "n").agg(F.count_if(F.shiftrightunsigned("s", 60) == 0).alias("alive"))
+    alone = F.count(F.lit(1)) == 1
+    facts = own.groupBy(F.col("doc_id").alias("rep"), "n").agg(F.when(alone, F.min("cold")).otherwise(0).alias("cold"), (alone & F.min(F.size("prefix") > F.col("cold"))).alias("far")).join(alive, ["rep", "n"])
+    facts = facts.select("rep", "n", "far", "cold", (F.col("cold") - F.col("alive")).alias("dead"))
+    at = shared.select("s", "rep", "n", "l", "at").join(comp.select(F.col("node").alias("rep"), "comp"), "rep", "left").withColumn("comp", F.coalesce("comp", "rep")).join(facts, ["rep", "n"])
+    strict = (100 + percent) * (F.col("n") - F.col("cold")) >= 2 * percent * F.col("n")
+    room = F.floor((100 + percent) * (F.col("n") - F.col("cold")) / percent) - F.col("n")
+    open_ = at.groupBy("s").agg(F.min("comp").alias("head"), F.max("comp").alias("tail"), F.min(F.when(strict, F.col("n"))).alias("least")).where("head < tail").drop("tail")
+    live = ws.keep(at.withColumn("strict", strict).withColumn("room", room).join(open_, "s"), "live")
+    # of a pair that has but frequent shingles in common, x has few rare ones (`strict`) and y has `room` for a set of its size
+    fits = live.where((F.shiftrightunsigned("s", 60) == 0) | F.col("strict") | (F.col("room") >= F.col("least")))
+    more = _verified(ws, _open_pairs(fits, percent), sets, percent, "links1")
     final = ws.keep(components(ws, links.union(more), "c1"), "comp1")
-    ws.drop("shared", "facts", "strong", "sets", "live", "links0", "links1", "comp0", "c0-edges", "c1-edges")
+    ws.drop("shared", "strong", "sets", "live", "links0", "links1", "comp0", "c0-edges", "c1-edges")
 
     classes = reps.join(final, reps["rep"] == final["node"], "left").select("fp1", "fp2", "n", F.coalesce("comp", "rep").alias("comp"))
     own_class = profile.select("doc_id", "th", "n", "fp1", "fp2").join(classes, ["fp1", "fp2", "n"], "left")
