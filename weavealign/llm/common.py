@@ -61,6 +61,8 @@ class Workspace:
         atexit.register(self.drop)
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
+        # shuffle files of earlier steps go once the driver's collector has seen that nothing refers to them
+        self.spark.sparkContext._jvm.System.gc()
         df.write.parquet(f"{self.path}/{name}")
         return self.spark.read.schema(df.schema).parquet(f"{self.path}/{name}")
 

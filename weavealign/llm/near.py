@@ -271,11 +271,12 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     room = F.floor((100 + percent) * (F.col("n") - F.col("cold")) / percent) - F.col("n")
     open_ = at.groupBy("s").agg(F.min("comp").alias("head"), F.max("comp").alias("tail"), F.min(F.when(strict, F.col("n"))).alias("least")).where("head < tail").drop("tail")
     live = ws.keep(at.withColumn("strict", strict).withColumn("room", room).join(open_, "s"), "live")
+    ws.drop("shared", "strong", "comp0", "c0-edges")
     # of a pair that has but frequent shingles in common, x has few rare ones (`strict`) and y has `room` for a set of its size
     fits = live.where((F.shiftrightunsigned("s", 60) == 0) | F.col("strict") | (F.col("room") >= F.col("least")))
     more = _verified(ws, _open_pairs(fits, percent), sets, percent, "links1")
     final = ws.keep(components(ws, links.union(more), "c1"), "comp1")
-    ws.drop("shared", "strong", "sets", "live", "links0", "links1", "comp0", "c0-edges", "c1-edges")
+    ws.drop("sets", "live", "links0", "links1", "c1-edges")
 
     classes = reps.join(final, reps["rep"] == final["node"], "left").select("fp1", "fp2", "n", F.coalesce("comp", "rep").alias("comp"))
     own_class = profile.select("doc_id", "th", "n", "fp1", "fp2").join(classes, ["fp1", "fp2", "n"], "left")
