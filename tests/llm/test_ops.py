@@ -254,3 +254,16 @@ def test_crf_marginals_by_enumeration():
             z += w
             good += w * np.array(y)
         assert np.allclose(p[lo : lo + n], good / z)
+
+
+def test_op6_learns_from_late_words(spark):
+    """Two topics that differ only after the first 300 words of each text."""
+    import random
+
+    rng, rows = random.Random(1), []
+    for i in range(60):
+        topic = "ab"[i % 2]
+        rows.append((i, " ".join(["f"] * 300 + [f"{topic}{rng.randrange(40)}" for _ in range(300)])))
+    got = hmm.score_texts(spark.createDataFrame(rows, "doc_id long, text string")).where("held_out").agg({"score": "sum", "base_score": "sum", "n_tokens": "sum"}).first()
+    gain = (got["sum(score)"] - got["sum(base_score)"]) / got["sum(n_tokens)"]
+    assert gain > 0.42

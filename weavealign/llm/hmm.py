@@ -5,9 +5,9 @@ unseen one) belongs to one of RARE hashed classes and is then drawn from its cla
 is fixed, while the counts of all words, however many, stay a distributed table: the frequent ones are broadcast
 (a fixed bound), the others meet their documents in a join.
 
-Training: Baum-Welch. The states start from `warm` rounds on a bounded sample of training documents (an initial guess only);
-then `passes` rounds over every training document, each one job: partitions run forward and backward passes and return
-expected counts by symbol, which are added up by key; at most symbols x states numbers reach the driver. Training reads texts
+Training: Baum-Welch from seeded random emissions. Every round reads every training document whole and is one job: partitions run
+forward and backward passes and return expected counts by symbol, which are added up by key; at most symbols x states numbers
+reach the driver. Rounds go on until the log likelihood gains less than TOL of itself. Training reads texts
 in segments of SEGMENT tokens. Scoring runs the scaled forward recursion over each whole text: its exact log10 likelihood.
 
 Defined cases: null or blank text: the end token alone; null doc_id: scored and not held out, not learned from; repeated rows: learned
@@ -28,7 +28,7 @@ from weavealign.llm.words import U, iter_words, signed, text_buffers
 
 STATES, FREQUENT, RARE = 12, 49_152, 16_383
 SYMBOLS = FREQUENT + RARE + 1
-WARM, WARM_DOCS, PASSES, SEGMENT, SEED, STAY = 25, 3000, 2, 256, 7, 0.9
+TOL, SEGMENT, SEED, STAY = 1e-3, 256, 7, 0.9
 #: The end token's hash; a word could share it with a chance of 2^-64.
 END = np.int64(0x5DEECE66D)
 #: The part of a state's emissions that follows the overall shares.
@@ -175,8 +175,8 @@ def expect(hmm: Hmm, seqs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np
         moves += fwd[i].T @ nxt
     post = fwd * back
     post /= post.sum(1, keepdims=True)
-    seen, k = np.unique(flat, return_inverse=True)
-    by_symbol = np.stack([np.bincount(k, weights=post[:, s], minlength=len(seen)) for s in range(post.shape[1])], axis=1)
+    seen = np.flatnonzero(np.bincount(flat))
+    by_symbol = np.stack([np.bincount(flat, weights=post[:, s])[seen] for s in range(post.shape[1])], axis=1)
     return post[start].sum(0), moves * hmm.move, seen, by_symbol, float(np.log(scale.astype(float)).sum())
 
 
@@ -240,25 +240,19 @@ def _forward(shared):
     return run
 
 
-def train(ws: Workspace, coded: DataFrame, unigram: np.ndarray, boost: np.ndarray | None = None, states: int = STATES, warm: int = WARM, passes: int = PASSES) -> tuple[Hmm, list[float]]:
-    """The model and the log likelihood (natural) of the training rows before each pass."""
+def train(coded: DataFrame, unigram: np.ndarray, boost: np.ndarray | None = None, states: int = STATES, tol: float = TOL) -> tuple[Hmm, list[float]]:
+    """The model and the log likelihood (natural) of all training rows before each round; rounds end where it gains less than tol of itself."""
     spark = coded.sparkSession
     hmm, likelihoods = Hmm(unigram, boost, states), []
     texts = coded.where("train").select("symbols")
-    drawn = coded.where("train").orderBy(F.xxhash64("doc_id"), "row").select(F.substring("symbols", 1, 2 * SEGMENT).alias("symbols")).limit(WARM_DOCS).collect()  # WARM_DOCS segments at most
-    if not drawn:
-        return hmm, likelihoods
-    first = segments([r[0] for r in drawn])
-    for _ in range(warm):
-        s, m, seen, c, _ = expect(hmm, first)
-        emit = np.zeros((SYMBOLS, states))
-        emit[seen] = c
-        hmm.update(s, m, emit, unigram)
-        hmm.emit = 0.9 * hmm.emit + 0.1 * unigram[:, None]  # words outside the sample
     columns = [f"c{s}" for s in range(states)]
-    for _ in range(passes):
-        part = texts.mapInArrow(_expectations(spark.sparkContext.broadcast(hmm)), "key int, " + ", ".join(f"{c} double" for c in columns))
+    while len(likelihoods) < 2 or likelihoods[-1] - likelihoods[-2] >= tol * abs(likelihoods[-2]):
+        shared = spark.sparkContext.broadcast(hmm)
+        part = texts.mapInArrow(_expectations(shared), "key int, " + ", ".join(f"{c} double" for c in columns))
         got = part.groupBy("key").agg(*(F.sum(c).alias(c) for c in columns)).toPandas().set_index("key")  # SYMBOLS + states + 2 rows at most
+        shared.destroy()
+        if got.empty:
+            break
         emit = np.zeros((SYMBOLS, states))
         own = got[got.index >= 0]
         emit[own.index.to_numpy()] = own.to_numpy()
@@ -298,7 +292,7 @@ def score_texts(docs: DataFrame, mod: int = 7, out: int = 2, states: int = STATE
 
     coded = rows.mapInArrow(_encode(least, n_all, v_all), "doc_id long, row long, train boolean, n_tokens long, n_known long, base double, symbols binary, rare array<long>, times array<int>")
     coded = ws.keep(coded, "coded")
-    hmm, _ = train(ws, coded, unigram, boost, states)
+    hmm, _ = train(coded, unigram, boost, states)
 
     # rare words: their counts, and their share of their class, come by a join on the word
     each = coded.select("row", F.explode(F.arrays_zip("rare", "times")).alias("x")).select("row", F.col("x.rare").alias("token"), F.col("x.times").alias("times"))
