@@ -97,3 +97,11 @@ def test_blocking_plan_and_adaptive(spark):
 
 def test_flagship(spark):
     assert w.flagship(spark, SF).count() > 0
+
+
+def test_containment_needs_the_whole_passage(spark, tmp_path):
+    """Two passages with one opening of 60 characters."""
+    head = "x" * 60
+    spark.createDataFrame([(1, head + " one"), (2, head + " two")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    spark.createDataFrame([(10, f"a {head} one b"), (11, f"a {head} else")], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert [tuple(r) for r in q.QUERIES["w_containment"](spark, str(tmp_path)).select("item_id", "doc_id").collect()] == [(1, 10)]

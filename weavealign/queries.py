@@ -340,7 +340,7 @@ UNION ALL SELECT 'web', count(DISTINCT regexp_extract(regexp_extract(url, '://([
 for _n in ("w_blocking", "w_ensemble", "w_model_selection", "w_source_sweep", "w_weak_vs_gold", "w_noblocking", "w_baselines", "w_runtime", "w_kappa", "w_custom_lf"):
     query(_n)(getattr(w, _n))
 query("w_containment", "SELECT item_id, doc_id FROM benchmark JOIN documents ON contains(documents.text, substr(benchmark.text, 1, 60))")(
-    lambda s, d: tb.table(s, d, "documents").select("doc_id", F.col("text").alias("body")).join(F.broadcast(tb.table(s, d, "benchmark").select("item_id", F.substring("text", 1, 60).alias("head"))), F.col("body").contains(F.col("head"))).select("item_id", "doc_id")
+    lambda s, d: tb.table(s, d, "documents").select("doc_id", F.col("text").alias("body")).join(F.broadcast(tb.table(s, d, "benchmark").select("item_id", F.col("text").alias("passage"))), F.col("body").contains(F.col("passage"))).select("item_id", "doc_id")
 )
 
 # operators around the methods
