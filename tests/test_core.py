@@ -105,3 +105,13 @@ def test_containment_needs_the_whole_passage(spark, tmp_path):
     spark.createDataFrame([(1, head + " one"), (2, head + " two")], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
     spark.createDataFrame([(10, f"a {head} one b"), (11, f"a {head} else")], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
     assert [tuple(r) for r in q.QUERIES["w_containment"](spark, str(tmp_path)).select("item_id", "doc_id").collect()] == [(1, 10)]
+
+
+def test_label_runs_the_generator_until_it_settles(spark):
+    p = w.profiles(spark, SF).cache()
+    v = w.votes(p, w.candidates(p)).cache()
+    ids = ["src_id", "tgt_id"]
+    more = w.label(p, v, iters=500, tol=1e-12).select(*ids, F.col("p_soft").alias("settled"))
+    far = lambda lab: lab.join(more, ids).agg(F.max(F.abs(F.col("p_soft") - F.col("settled")))).first()[0]
+    assert far(w.label(p, v)) < 0.01
+    assert far(w.label(p, v, **q.EM3)) > 0.01

@@ -23,6 +23,8 @@ from weavealign.streaming import votes as st
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 SOFT, HARD = lb.CORE.columns("soft"), lb.CORE.columns("hard")
+#: The rounds that the SQL unrolls; everything without SQL runs the generator until it settles.
+EM3 = {"iters": 3, "tol": 0.0}
 
 
 def query(name: str, sql: str | None = None):
@@ -136,13 +138,13 @@ ALL = SOFT + HARD
 query("vote_matrix", f"WITH {oc.VOTES} SELECT * FROM votes")(lambda s, d: _votes(s, d).select("src_id", "tgt_id", *[F.col(f"lf_{c}").cast("int") for c in oc.VOTES_SQL]))
 query("vote_patterns", f"WITH {oc.VOTES} SELECT {', '.join(SOFT)}, count(*) AS n FROM votes GROUP BY {', '.join(SOFT)}")(lambda s, d: lb.patterns(_votes(s, d).select(*[F.col(c).cast("int") for c in SOFT]), SOFT))
 LABEL = f"WITH {oc.LABELS} SELECT src_id, tgt_id, "
-query("label_posterior", LABEL + "n_soft, round(p_soft, 6) AS p_soft FROM labels")(lambda s, d: w.labels(s, d)[1].select("src_id", "tgt_id", "n_soft", F.round("p_soft", 6).alias("p_soft")))
-query("label_hard_majority", LABEL + "n_hard, y_hard FROM labels")(lambda s, d: w.labels(s, d)[1].select("src_id", "tgt_id", "n_hard", "y_hard"))
-query("label_merge", LABEL + "round(p_train, 6) AS p_train FROM labels")(lambda s, d: w.labels(s, d)[1].select("src_id", "tgt_id", F.round("p_train", 6).alias("p_train")))
-query("label_filter", LABEL + "CAST(p_train >= 0.5 AS INT) AS y_train FROM labels WHERE p_train IS NOT NULL AND greatest(p_train, 1 - p_train) >= 0.7")(lambda s, d: lb.filter_labels(w.labels(s, d)[1]).select("src_id", "tgt_id", "y_train"))
+query("label_posterior", LABEL + "n_soft, round(p_soft, 6) AS p_soft FROM labels")(lambda s, d: w.labels(s, d, **EM3)[1].select("src_id", "tgt_id", "n_soft", F.round("p_soft", 6).alias("p_soft")))
+query("label_hard_majority", LABEL + "n_hard, y_hard FROM labels")(lambda s, d: w.labels(s, d, **EM3)[1].select("src_id", "tgt_id", "n_hard", "y_hard"))
+query("label_merge", LABEL + "round(p_train, 6) AS p_train FROM labels")(lambda s, d: w.labels(s, d, **EM3)[1].select("src_id", "tgt_id", F.round("p_train", 6).alias("p_train")))
+query("label_filter", LABEL + "CAST(p_train >= 0.5 AS INT) AS y_train FROM labels WHERE p_train IS NOT NULL AND greatest(p_train, 1 - p_train) >= 0.7")(lambda s, d: lb.filter_labels(w.labels(s, d, **EM3)[1]).select("src_id", "tgt_id", "y_train"))
 _one, _zero = " + ".join(f"CAST({c} = 1 AS INT)" for c in ALL), " + ".join(f"CAST({c} = 0 AS INT)" for c in ALL)
 query("label_majority_all", f"WITH {oc.VOTES} SELECT src_id, tgt_id, CASE WHEN {_one} > {_zero} THEN 1 WHEN {_zero} > {_one} THEN 0 END AS y_majority FROM votes")(lambda s, d: lb.majority_all(_votes(s, d), ALL).select("src_id", "tgt_id", "y_majority"))
-query("label_counts", f"WITH {oc.LABELS} SELECT count(*) AS n_pairs, count(p_train) AS n_covered, count(*) FILTER (greatest(p_train, 1 - p_train) >= 0.7) AS n_sure FROM labels")(lambda s, d: w.labels(s, d)[1].agg(F.count(F.lit(1)).alias("n_pairs"), F.count("p_train").alias("n_covered"), F.count_if(F.greatest("p_train", 1 - F.col("p_train")) >= 0.7).alias("n_sure")))
+query("label_counts", f"WITH {oc.LABELS} SELECT count(*) AS n_pairs, count(p_train) AS n_covered, count(*) FILTER (greatest(p_train, 1 - p_train) >= 0.7) AS n_sure FROM labels")(lambda s, d: w.labels(s, d, **EM3)[1].agg(F.count(F.lit(1)).alias("n_pairs"), F.count("p_train").alias("n_covered"), F.count_if(F.greatest("p_train", 1 - F.col("p_train")) >= 0.7).alias("n_sure")))
 
 
 @query("label_single_generative")
@@ -163,7 +165,7 @@ def labelmodel_em3(s, d):
     v = w.votes(p, w.candidates(p))
     n = {r["onto"]: r["count"] for r in p.groupBy("onto").count().collect()}
     pats = lb.patterns(v, SOFT).cache()
-    m = lm.LabelModel(SOFT, prior=lm.prior_bound(n.get(0, 0), n.get(1, 0), pats.agg(F.sum("n")).first()[0] or 0), iters=3, tol=0.0).fit(pats)
+    m = lm.LabelModel(SOFT, prior=lm.prior_bound(n.get(0, 0), n.get(1, 0), pats.agg(F.sum("n")).first()[0] or 0), **EM3).fit(pats)
     t = s.createDataFrame(m.parameters(), "lf string, a0 double, a1 double, p0 double, p1 double")
     return t.select("lf", *[F.round(c, 6).alias(c) for c in ("a0", "a1", "p0", "p1")])
 
@@ -259,7 +261,7 @@ fin AS (SELECT *, coalesce(CAST(y_hard AS DOUBLE), s1 / (s0 + s1)) AS p_final, C
 
 def _fixed_ensemble(s, d):
     """The ensemble on a reproducible stand-in for the model's probability."""
-    rows = w.labels(s, d)[1]
+    rows = w.labels(s, d, **EM3)[1]
     p = tx.hash31(F.concat(F.col("src_id").cast("string"), F.lit("|"), F.col("tgt_id").cast("string"))) % 1000 / 1000
     return en.ensemble(rows.withColumn("p_dm", p), J)
 

@@ -32,8 +32,8 @@ def votes(p: DataFrame, pairs: DataFrame, registry: lb.Registry = lb.CORE) -> Da
     return lb.apply_lfs(lb.join_profiles(pairs, p), registry)
 
 
-def label(p: DataFrame, v: DataFrame, registry: lb.Registry = lb.CORE, iters: int = 3, tol: float = 0.0, **options) -> DataFrame:
-    """Votes with p_soft, n_soft, y_hard, n_hard, p_train.
+def label(p: DataFrame, v: DataFrame, registry: lb.Registry = lb.CORE, **options) -> DataFrame:
+    """Votes with p_soft, n_soft, y_hard, n_hard, p_train; the generator runs until it settles unless options (of LabelModel) say otherwise.
 
     The votes are read twice (patterns, posterior) and are a few bytes a pair, so they are persisted; that also keeps
     filters on later columns from being pushed through all labelling functions.
@@ -43,7 +43,7 @@ def label(p: DataFrame, v: DataFrame, registry: lb.Registry = lb.CORE, iters: in
     n = {r["onto"]: r["n"] for r in p.groupBy("onto").agg(F.count(F.lit(1)).alias("n")).collect()}
     pats = lb.patterns(v, soft).cache()
     c = pats.agg(F.sum("n")).first()[0] or 0
-    model = LabelModel(soft, prior=prior_bound(n.get(0, 0), n.get(1, 0), c), iters=iters, tol=tol, **options).fit(pats)
+    model = LabelModel(soft, prior=prior_bound(n.get(0, 0), n.get(1, 0), c), **options).fit(pats)
     pats.unpersist()
     return lb.merge_labels(lb.hard_majority(model.predict(v), hard))
 
