@@ -1,9 +1,11 @@
 """URL filter: rules, and for the rest trust and distrust propagated over the host link graph. Native Spark only.
 
-Hosts where allow rules hold on most pages are trusted seeds, hosts where block rules hold on as many are blocked seeds.
+Hosts where allow rules hold on more than half of all pages are trusted seeds, hosts where block rules hold on more
+than half are blocked seeds.
 Trust is personalised PageRank from the trusted seeds along links; distrust is the same from the blocked seeds
 against the links (who links to bad hosts is suspect). Masses are whole numbers, so that any order of addition
-gives the same verdicts; all rounds work on the distinct host edges, never on pages. A host is blocked where its
+gives the same verdicts; all rounds work on the distinct host edges, never on pages. After ROUNDS rounds less than two
+thousandths of the mass are still on their way. A host is blocked where its
 distrust is above `margin` times its trust and above the noise floor; hosts that neither reaches are allowed.
 
 Edges: absolute links (scheme or //) to another host; relative links stay on their host and carry nothing over.
@@ -21,7 +23,7 @@ from weavealign.llm.common import Workspace, lower_ascii, table
 
 #: (host, path, verdict)
 RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block")]
-MASS, DAMPING, ROUNDS, MARGIN, FLOOR = 10**15, 85, 12, 1, 1000
+MASS, DAMPING, ROUNDS, MARGIN, FLOOR = 10**15, 85, 40, 1, 1000
 LINK = r"""(?i)\b(?:href|src)\s*=\s*["']?((?:[a-z][a-z0-9+.-]*:)?//[^"'\s>]+)"""
 
 
@@ -79,8 +81,8 @@ def judge_urls(pages: DataFrame, rules: list[tuple[str, str, str]] = RULES, marg
     rule, verdict = rule_of(F.col("host"), F.col("path"), rules)
     judged = seen.select("page_id", "host", "path", rule.alias("rule"), verdict.alias("by_rule"))
     edges = ws.keep(host_edges(seen.select("host", "html")), "edges")
-    votes = judged.where("host <> ''").groupBy("host").agg(F.count_if(F.col("by_rule") == "allow").alias("a"), F.count_if(F.col("by_rule") == "block").alias("b"))
-    seeds = ws.keep(votes.where("a + b > 0").select("host", (F.col("a") > F.col("b")).alias("good")), "hosts")
+    votes = judged.where("host <> ''").groupBy("host").agg(F.count_if(F.col("by_rule") == "allow").alias("a"), F.count_if(F.col("by_rule") == "block").alias("b"), F.count(F.lit(1)).alias("n"))
+    seeds = ws.keep(votes.where("2 * a > n OR 2 * b > n").select("host", (F.col("a") > F.col("b")).alias("good")), "hosts")
     hosts = propagate(ws, seeds, edges).select("host", "trust", "distrust")
     bad = hosts.where((F.col("distrust") > FLOOR) & (F.col("distrust") > margin * F.col("trust"))).select("host", F.lit(True).alias("bad"))
     out = judged.join(bad, "host", "left")
@@ -109,7 +111,8 @@ def _sql() -> str:
     WITH p AS (SELECT page_id, {host} AS host, coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path, html FROM pages),
     j AS (SELECT page_id, host, path, html, {rule} AS rule, {verdict} AS by_rule FROM p),
     e AS (SELECT DISTINCT src, dst FROM (SELECT host AS src, lower(regexp_extract(unnest(regexp_extract_all(html, '{link}', 1)), '//([^/?#]*)', 1)) AS dst FROM j) WHERE src <> '' AND dst <> '' AND src <> dst),
-    seeds AS (SELECT host, count(*) FILTER (by_rule = 'allow') > count(*) FILTER (by_rule = 'block') AS good FROM j WHERE host <> '' AND by_rule IS NOT NULL GROUP BY host),
+    seeds AS (SELECT host, count(*) FILTER (by_rule = 'allow') > count(*) FILTER (by_rule = 'block') AS good FROM j WHERE host <> '' GROUP BY host
+          HAVING 2 * count(*) FILTER (by_rule = 'allow') > count(*) OR 2 * count(*) FILTER (by_rule = 'block') > count(*)),
     n AS (SELECT greatest(1, count(*) FILTER (good)) AS g, greatest(1, count(*) FILTER (NOT good)) AS b FROM seeds),
     s0 AS (SELECT host, CASE WHEN good THEN {MASS} // g ELSE 0 END AS t, CASE WHEN good THEN 0 ELSE {MASS} // b END AS d FROM seeds, n),
     both_ways AS (SELECT src, dst, true AS along FROM e UNION ALL SELECT dst, src, false FROM e),
