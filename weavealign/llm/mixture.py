@@ -2,15 +2,20 @@
 
 Each source's documents, in an order shuffled by hash, form a stream of words that is cut into blocks of equal
 length. The schedule's slots are points of a golden-ratio sequence (integer arithmetic modulo 2^32) mapped through
-the cumulative shares; a source's r-th slot takes the r-th block of its stream, which repeats once where the target
-is above the source's size, and the source's last block is cut so that it gets its target to the word.
-The number of slots is a parameter (so the block length follows the input); nothing is drawn, so reruns agree.
+the cumulative shares; the r-th point that falls to a source takes the r-th block of its stream, which repeats once where
+the target is above the source's size. So the points decide how much of a source the mix takes: its number of points
+times its block, and never more than `repeats` times its size. Nothing is drawn, so reruns agree.
+
+About `slots` points are laid, so the common block length follows the input. A source of which the target is below `fine`
+such blocks has shorter blocks, `fine` of them (single words, if it has fewer), and a share of the points for as many, since
+a sequence of few points can't meet a small share. A source of n points expected gets n within the sequence's discrepancy, a handful.
 
 Running sums over a source go over two hash digits of its shuffled order first, so no source, however large, is
 one window: a hot source's documents are spread over DIGITS^2 windows.
 
 Defined cases: null or blank text: size 0, nothing taken; null source: a source of its own, last in order; repeated rows
-count as documents of their own, each with its own share of the stream; empty table: empty result.
+count as documents of their own, each with its own share of the stream; null doc_ids are ordered by their texts; empty
+table: empty result.
 """
 
 from __future__ import annotations
@@ -22,7 +27,7 @@ from pyspark.sql.window import Window
 from weavealign.llm.common import WORD, Workspace, table
 
 WEIGHTS, PERCENT, REPEATS = (3, 1, 2), 150, 2
-SLOTS, GOLDEN, CHUNK = 1 << 16, 2654435769, 256
+SLOTS, FINE, GOLDEN, CHUNK = 1 << 16, 1024, 2654435769, 256
 
 
 def n_words(text: Column) -> Column:
@@ -60,36 +65,37 @@ def _running(df: DataFrame, keys: list[str]) -> DataFrame:
     return df.withColumn("inner", inner).join(off, [*keys, "digit1", "digit2"]).withColumn("offset", F.col("off") + F.col("inner"))
 
 
-def schedule(ws: Workspace, plan: DataFrame, slots: int = SLOTS) -> DataFrame:
-    """(slot, key, rank): which source each slot of the mix takes from, and its rank there, from plan (key, need).
+def blocks(goal: DataFrame, every: int, slots: int = SLOTS, fine: int = FINE) -> DataFrame:
+    """goal (take) with `block`, the words of a source's blocks, and `points`, how many points it is expected to get."""
+    block = F.greatest(F.lit(1), F.least(F.lit(max(1, every // slots)), F.expr(f"take div {fine}"))).cast("long")
+    return goal.withColumn("block", block).withColumn("points", F.expr("(take + block div 2) div block"))
 
-    A source needs `need` slots; the sequence is as long as its discrepancy requires to give each at least that.
-    """
-    p = plan.where("need > 0")
-    stats = p.agg(F.sum("need").alias("all"), F.min("need").alias("least")).first()
-    if not stats["all"]:
-        return plan.sparkSession.range(0).select(F.col("id").alias("slot"), F.lit("").alias("key"), F.lit(0).cast("long").alias("rank"))
-    every, points = int(stats["all"]), int(stats["all"] * (1 + 8 / stats["least"])) + 64
-    cell = max(1, every // slots)
+
+def schedule(plan: DataFrame, points: int, slots: int = SLOTS) -> DataFrame:
+    """(slot, key, rank): to which source each point falls, and as its how-manieth, from plan (key, points); points: their sum."""
+    p = plan.where("points > 0")
+    if not points:
+        return plan.sparkSession.createDataFrame([], "slot long, key string, rank long")
+    cell = max(1, points // slots)
     upto = Window.orderBy("key").rowsBetween(Window.unboundedPreceding, 0)
-    share = p.select("key", "need", F.sum("need").over(upto).alias("hi")).withColumn("lo", F.col("hi") - F.col("need"))
-    cells = share.select("key", "need", "lo", "hi", F.explode(F.sequence(F.expr(f"lo div {cell}"), F.expr(f"(hi - 1) div {cell}"))).alias("cell"))
-    x = plan.sparkSession.range(points).select(F.col("id").alias("slot"), F.expr(f"shiftright((((id + 1) * {GOLDEN}) % 4294967296) * {every}, 32)").alias("y"))
-    hit = x.withColumn("cell", F.expr(f"y div {cell}")).join(cells, "cell").where("lo <= y AND y < hi").select("slot", "key", "need", F.expr(f"slot div {CHUNK}").alias("chunk"))
+    share = p.select("key", "points", F.sum("points").over(upto).alias("hi")).withColumn("lo", F.col("hi") - F.col("points"))
+    cells = share.select("key", "lo", "hi", F.explode(F.sequence(F.expr(f"lo div {cell}"), F.expr(f"(hi - 1) div {cell}"))).alias("cell"))
+    x = plan.sparkSession.range(points).select(F.col("id").alias("slot"), F.expr(f"shiftright((((id + 1) * {GOLDEN}) % 4294967296) * {points}, 32)").alias("y"))
+    hit = x.withColumn("cell", F.expr(f"y div {cell}")).join(cells, "cell").where("lo <= y AND y < hi").select("slot", "key", F.expr(f"slot div {CHUNK}").alias("chunk"))
     counts = hit.groupBy("key", "chunk").agg(F.count(F.lit(1)).alias("n"))
     counts = counts.select("key", "chunk", F.coalesce(F.sum("n").over(Window.partitionBy("key").orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
     ranked = hit.withColumn("k", F.row_number().over(Window.partitionBy("key", "chunk").orderBy("slot")) - 1).join(counts, ["key", "chunk"])
-    return ranked.select("slot", "key", "need", (F.col("before") + F.col("k")).alias("rank")).where("rank < need").drop("need")
+    return ranked.select("slot", "key", (F.col("before") + F.col("k")).alias("rank"))
 
 
 def mix(docs: DataFrame, slots: int = SLOTS, weights: tuple[int, ...] = WEIGHTS, percent: int = PERCENT, repeats: int = REPEATS) -> DataFrame:
     """One row for each row of docs and pass over its source of which the mix takes words.
 
-    (doc_id, th, size, source_size, target, pass, first_word, words, slot): words first_word .. first_word + words of the document,
+    (doc_id, th, tie, size, source_size, target, pass, first_word, words, slot): words first_word .. first_word + words of the document,
     first taken in that slot; a document of which nothing is taken has one row with pass null and words 0.
     """
     ws = Workspace(docs.sparkSession, "mixture")
-    h = F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary"))
+    h = F.md5(F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("null"), F.xxhash64("text").cast("string"))).cast("binary"))
     key = F.coalesce(F.concat(F.lit("s"), F.col("source").cast("string")), F.lit("n"))
     rows = docs.select("doc_id", F.xxhash64("text").alias("th"), "source", key.alias("key"), n_words(F.col("text")).alias("size"), h.alias("order"))
     rows = rows.select("*", F.conv(F.substring("order", 1, 1), 16, 10).cast("int").alias("digit1"), F.conv(F.substring("order", 2, 2), 16, 10).cast("int").alias("digit2"), F.monotonically_increasing_id().alias("tie"))
@@ -97,18 +103,20 @@ def mix(docs: DataFrame, slots: int = SLOTS, weights: tuple[int, ...] = WEIGHTS,
     goal = targets(rows.groupBy("source").agg(F.sum("size").alias("source_size")), weights, percent, repeats)
     goal = goal.withColumn("key", F.coalesce(F.concat(F.lit("s"), F.col("source").cast("string")), F.lit("n"))).withColumn("take", F.round("target").cast("long")).drop("source")
     goal = ws.keep(goal, "goal")
-    block = max(1, (goal.agg(F.sum("take")).first()[0] or 0) // slots)
-    goal = goal.withColumn("need", F.expr(f"(take + {block - 1}) div {block}"))
-    slot = ws.keep(schedule(ws, goal.select("key", "need"), slots), "slots")
-    stream = ws.keep(_running(rows, ["key"]).join(goal, "key").select("doc_id", "th", "tie", "key", "size", "source_size", "target", "take", "offset"), "stream")
-    # a document's pieces in the blocks of each pass that the target reaches
+    goal = ws.keep(blocks(goal, goal.agg(F.sum("take")).first()[0] or 0, slots), "blocks")
+    slot = ws.keep(schedule(goal.select("key", "points"), goal.agg(F.sum("points")).first()[0] or 0, slots), "slots")
+    # what the points that fell to a source take of its stream
+    won = slot.groupBy("key").agg(F.count(F.lit(1)).alias("won"))
+    goal = goal.join(won, "key", "left").select("key", "source_size", "target", "block", F.least(F.coalesce("won", F.lit(0)) * F.col("block"), repeats * F.col("source_size")).alias("end"))
+    stream = ws.keep(_running(rows, ["key"]).join(goal, "key").select("doc_id", "th", "tie", "key", "size", "source_size", "target", "block", "end", "offset"), "stream")
+    # a document's pieces in the blocks of each pass that the points reach
     each = stream.where("size > 0").select("*", F.explode(F.sequence(F.lit(0), F.lit(repeats - 1))).alias("pass"))
-    each = each.withColumn("from", F.col("offset") + F.col("pass") * F.col("source_size")).withColumn("to", F.least(F.col("from") + F.col("size"), F.col("take"))).where("from < to")
-    piece = each.select("*", F.explode(F.sequence(F.expr(f"from div {block}"), F.expr(f"(to - 1) div {block}"))).alias("rank"))
+    each = each.withColumn("from", F.col("offset") + F.col("pass") * F.col("source_size")).withColumn("to", F.least(F.col("from") + F.col("size"), F.col("end"))).where("from < to")
+    piece = each.select("*", F.explode(F.sequence(F.expr("from div block"), F.expr("(to - 1) div block"))).alias("rank"))
     piece = piece.join(slot, ["key", "rank"])
     got = piece.groupBy("tie", "pass").agg(
-        F.min(F.greatest("from", F.col("rank") * block) - F.col("from")).alias("first_word"),
-        F.sum(F.least("to", (F.col("rank") + 1) * block) - F.greatest("from", F.col("rank") * block)).alias("words"),
+        F.min(F.greatest("from", F.col("rank") * F.col("block")) - F.col("from")).alias("first_word"),
+        F.sum(F.least("to", (F.col("rank") + 1) * F.col("block")) - F.greatest("from", F.col("rank") * F.col("block"))).alias("words"),
         F.min("slot").alias("slot"),
     )
     return stream.select("doc_id", "th", "tie", "size", "source_size", "target").join(got, "tie", "left").withColumn("words", F.coalesce("words", F.lit(0)).cast("long"))
@@ -116,7 +124,7 @@ def mix(docs: DataFrame, slots: int = SLOTS, weights: tuple[int, ...] = WEIGHTS,
 
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = mix(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
-    return out.groupBy("tie", "doc_id").agg(F.first("size").alias("size"), F.first("source_size").alias("source_size"), F.first("target").alias("target"), F.sum("words").alias("taken")).drop("tie")
+    return out.groupBy("tie", "doc_id").agg(F.first("size").alias("size"), F.first("source_size").alias("source_size"), F.first("target").alias("target"), F.sum("words").alias("taken"), F.min("slot").alias("slot")).drop("tie")
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -143,9 +151,19 @@ f AS (SELECT *, (1.5 * sum(source_size) OVER () - coalesce(sum(cap) OVER b, 0))
       FROM o WINDOW b AS (ORDER BY cap / w, source IS NULL, source ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)),
 g AS (SELECT *, arg_min(level, pos) FILTER (level <= cap / w) OVER () AS final FROM f),
 t AS (SELECT source, source_size, CASE WHEN cap / w <= coalesce(final, 1e300) THEN CAST(cap AS DOUBLE) ELSE final * w END AS target FROM g),
-r AS (SELECT doc_id, size, source_size, target, CAST(round(target) AS BIGINT) AS take,
+k AS (SELECT *, CAST(round(target) AS BIGINT) AS take, CAST(greatest(1, sum(CAST(round(target) AS BIGINT)) OVER () // {slots}) AS BIGINT) AS common FROM t),
+b AS (SELECT *, greatest(1, least(common, take // {fine})) AS block FROM k),
+w AS (SELECT *, (take + block // 2) // block AS points, coalesce('s' || source, 'n') AS key FROM b),
+c AS (SELECT *, CAST(sum(points) OVER (ORDER BY key ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS BIGINT) AS hi FROM w WHERE points > 0),
+e AS (SELECT CAST(coalesce(max(hi), 0) AS BIGINT) AS n FROM c),
+x AS (SELECT i AS slot, (((i + 1) * {golden}) % 4294967296) * n // 4294967296 AS y FROM e, range((SELECT n FROM e)) r(i)),
+p AS (SELECT key, slot, row_number() OVER (PARTITION BY key ORDER BY slot) - 1 AS rank FROM x ASOF JOIN (SELECT key, hi - points AS lo FROM c) l ON x.y >= l.lo),
+z AS (SELECT w.*, least(coalesce(won, 0) * block, 2 * source_size) AS stop FROM w LEFT JOIN (SELECT key, count(*) AS won FROM p GROUP BY key) USING (key)),
+r AS (SELECT doc_id, size, source_size, target, key, block, stop,
              CAST(coalesce(sum(size) OVER (PARTITION BY d.source ORDER BY h, doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS a
-      FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source)
-SELECT doc_id, size, source_size, target,
-       greatest(0, least(a + size, take) - a) + greatest(0, least(a + source_size + size, take) - a - source_size) AS taken FROM r
-"""
+      FROM d JOIN z ON d.source IS NOT DISTINCT FROM z.source),
+m AS (SELECT r.*, CASE WHEN size > 0 AND a < stop THEN a // block END AS rank1, CASE WHEN size > 0 AND a + source_size < stop THEN (a + source_size) // block END AS rank2,
+             CASE WHEN size > 0 THEN greatest(0, least(a + size, stop) - a) + greatest(0, least(a + source_size + size, stop) - a - source_size) ELSE 0 END AS taken FROM r)
+SELECT doc_id, size, source_size, target, CAST(taken AS BIGINT) AS taken, least(p1.slot, p2.slot) AS slot
+FROM m LEFT JOIN p p1 ON p1.key = m.key AND p1.rank = rank1 LEFT JOIN p p2 ON p2.key = m.key AND p2.rank = rank2
+""".replace("{slots}", str(SLOTS)).replace("{fine}", str(FINE)).replace("{golden}", str(GOLDEN))
