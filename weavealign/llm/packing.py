@@ -159,12 +159,7 @@ def _pack(capacity: int):
 
         g = g.sort_values(["doc_id", "start", "ids_crc32", "length"], kind="stable", ignore_index=True)
         size = g["length"].to_numpy()
-        full = size == capacity
-        slot = np.zeros(len(g), np.int64)
-        if (~full).any():
-            slot[~full] = windows_of(size[~full], capacity)
-        used = int(slot[~full].max() + 1) if (~full).any() else 0
-        slot[full] = used + np.arange(full.sum())
+        slot = windows_of(size, capacity)
         g["sequence_id"] = (g["bucket"].to_numpy() << 32) + slot
         by = np.argsort(slot, kind="stable")
         run_ = np.cumsum(size[by]) - size[by]
@@ -182,10 +177,15 @@ def pack(docs: DataFrame, tokenizer: str = "byte_bpe_50k.json", capacity: int =
     spark = docs.sparkSession
     ws = Workspace(spark, "packing")
     cut = ws.keep(pieces(docs, tokenizer, capacity, part), "pieces")
-    rest = cut.where(F.col("length") < capacity).agg(F.sum("length")).first()[0] or 0
-    buckets = max(1, -(-rest // (windows * capacity)))
-    dealt = cut.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32"), F.lit(buckets)))
-    return dealt.groupBy("bucket").applyInPandas(_pack(capacity), f"{PIECES}, sequence_id long, offset long")
+    rest = cut.where(F.col("length") < capacity)
+    total = rest.agg(F.sum("length")).first()[0] or 0
+    buckets = max(1, -(-total // (windows * capacity)))
+    # the row number spreads repeated rows
+    dealt = rest.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32", F.monotonically_increasing_id()), F.lit(buckets)))
+    packed = dealt.groupBy("bucket").applyInPandas(_pack(capacity), f"{PIECES}, sequence_id long, offset long")
+    # full windows are sequences of their own and meet no group; their ids are negative
+    full = cut.where(F.col("length") >= capacity).select("*", (-1 - F.monotonically_increasing_id()).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
+    return packed.union(full)
 
 
 def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
