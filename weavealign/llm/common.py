@@ -40,9 +40,11 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or an own one where that is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir; in local mode an own one where that is unset."""
     if given := spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir():
         return given
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
     app = spark.sparkContext.applicationId
     if app not in _own:
         _own[app] = tempfile.mkdtemp(prefix="weavealign-")
@@ -61,8 +63,6 @@ class Workspace:
         atexit.register(self.drop)
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
-        # shuffle files of earlier steps go once the driver's collector has seen that nothing refers to them
-        self.spark.sparkContext._jvm.System.gc()
         df.write.parquet(f"{self.path}/{name}")
         return self.spark.read.schema(df.schema).parquet(f"{self.path}/{name}")
 
@@ -86,6 +86,22 @@ def crc_mod(doc_id: Column, m: int) -> Column:
     return F.crc32(doc_id.cast("string").cast("binary")) % m
 
 
+def drawn(rows: DataFrame, h: str, n: int) -> DataFrame:
+    """The n rows of smallest hash h (a long column), all where there are no more, in that order; ties by the other columns.
+
+    The bound on the hash comes from the count of rows, so that only about n of them are sorted and sent on.
+    """
+    order = [h, *(c for c in rows.columns if c != h)]
+    total = rows.count()
+    share = (n + 8 * n**0.5 + 16) / max(1, total)
+    while share < 1:
+        near = rows.where(F.col(h) < int(share * 2**64) - 2**63)
+        if near.count() >= n:
+            return near.orderBy(*order).limit(n)
+        share *= 2
+    return rows.orderBy(*order).limit(n)
+
+
 def components(ws: Workspace, edges: DataFrame, name: str) -> DataFrame:
     """(node, comp) of the undirected edges (u, v): comp is the smallest node reachable.
 

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from weavealign.llm.common import Workspace, ship, table
+from weavealign.llm.common import Workspace, drawn, ship, table
 from weavealign.llm.stats import SYMBOL, UPPER, Lines, duplicate_flags, line_hashes, per, repeated_words, row_bytes
 from weavealign.llm.words import iter_words, text_buffers
 
@@ -123,8 +123,8 @@ def _score(shared):
 
 def anomalies(ws: Workspace, stats: DataFrame, trees: int = TREES, psi: int = PSI) -> DataFrame:
     """stats with `anomaly`, from a forest over trees * psi rows that the order of a hash picks among rows with words."""
-    drawn = stats.where("n_words > 0").select(*COUNTS, F.xxhash64("doc_id", *COUNTS).alias("h")).orderBy("h", *COUNTS).limit(trees * psi).toPandas()
-    forest = Forest(features({c: drawn[c].to_numpy() for c in COUNTS}), trees, psi)
+    some = drawn(stats.where("n_words > 0").select(*COUNTS, F.xxhash64("doc_id", *COUNTS).alias("h")), "h", trees * psi).toPandas()
+    forest = Forest(features({c: some[c].to_numpy() for c in COUNTS}), trees, psi)
     shared = stats.sparkSession.sparkContext.broadcast(forest)
     kinds = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in stats.schema)
     return stats.mapInArrow(_score(shared), f"{kinds}, anomaly double")
