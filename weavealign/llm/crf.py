@@ -3,13 +3,15 @@
 Every line is good or bad; its node potential is linear in features of the line and of its neighbours (so the
 rates of symbols, capitals, repeats, ... before and after it count), its edges are four learned weights. Marginals from
 forward and backward passes, weighted by line length, make the document's share of good text, which a logistic
-calibration turns into the score. All lines of a labelled document carry its label.
+calibration turns into the score. All lines of a labelled document carry its label, so transitions between good and
+bad lines are learned from their absence alone.
 
 Fitting uses a bounded sample of labelled rows, `sample` documents picked by the order of a hash, on the driver;
 the model is a few dozen numbers. Scoring covers every line of every document.
 
 Defined cases: null or blank text: no lines, the score is the calibrated prior; null doc_id: scored, never learned from;
-held_out is null-safe (a null id is not held out); repeated rows: scored each; no labelled rows of both kinds: every score
+held_out is null-safe (a null id is not held out); repeated rows: scored each, and of a labelled id the text of smallest hash is
+learned from; no labelled rows of both kinds: every score
 is the share of label 1 (0.5 without labels); empty table: empty result.
 """
 
@@ -22,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from weavealign.llm.common import crc_mod, ship, table
+from weavealign.llm.common import crc_mod, drawn, ship, table
 from weavealign.llm.stats import DIGIT, LETTER, PUNCT, SYMBOL, UPPER, Lines, duplicate_flags, line_hashes, per, repeated_words, row_bytes
 from weavealign.llm.words import U, Words, iter_words, mix, text_buffers
 
@@ -78,13 +80,15 @@ def chains(row: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return start, np.diff(np.concatenate([start, [len(row)]]))
 
 
-def marginals(node: np.ndarray, edge: np.ndarray, start: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(P(good) of each line, expected transitions, log partition) of chains, all advanced a line at a time.
+def marginals(node: np.ndarray, edge: np.ndarray, start: np.ndarray, size: np.ndarray, weight: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(P(good) of each line, expected transitions, log scale of each line) of chains, all advanced a line at a time.
 
-    node: log-potential of good against bad for each line; edge: 2 x 2 log-potentials.
+    node: log-potential of good against bad for each line; edge: 2 x 2 log-potentials; weight: what each chain's transitions count.
+    The log scales of a chain add up to the logarithm of its partition sum.
     """
+    weight = np.ones(len(size)) if weight is None else weight
     order = np.argsort(-size, kind="stable")
-    start, size = start[order], size[order]
+    start, size, weight = start[order], size[order], weight[order]
     e = np.exp(edge)
     pot = np.exp(np.stack([-np.clip(node, -30, 30) / 2, np.clip(node, -30, 30) / 2], axis=1))
     fwd, back, scale = np.empty_like(pot), np.ones_like(pot), np.ones(len(node))
@@ -100,11 +104,28 @@ def marginals(node: np.ndarray, edge: np.ndarray, start: np.ndarray, size: np.nd
         i = start[: active[t + 1]] + t
         nxt = pot[i + 1] * back[i + 1] / scale[i + 1, None]
         back[i] = nxt @ e.T
-        moves += (fwd[i].T @ nxt) * e
+        moves += ((weight[: active[t + 1], None] * fwd[i]).T @ nxt) * e
     both = fwd * back
     return both[:, 1] / both.sum(1), moves, np.log(scale)
 
 
+def objective(theta: np.ndarray, z: np.ndarray, start: np.ndarray, size: np.ndarray, label: np.ndarray) -> tuple[float, np.ndarray]:
+    """What fitting maximises, and its gradient: the mean over documents of the log-likelihood a line of the document's labels, less a ridge.
+
+    theta: the weights of the columns of z, then the four edges. Every document counts once, however many lines it has; both
+    its lines and its transitions carry the same weight, one over its number of lines.
+    """
+    w, edge = theta[:-4], theta[-4:].reshape(2, 2)
+    share = 1.0 / size / len(size)
+    node = z @ w
+    p, moves, scale = marginals(node, edge, start, size, share)
+    line, y = np.repeat(share, size), np.repeat(label, size)
+    seen = np.diag([(share * (size - 1))[label == c].sum() for c in (0, 1)])
+    bounded = np.abs(node) < 30
+    value = (line * ((2 * y - 1) * np.clip(node, -30, 30) / 2 - scale)).sum() + (seen * edge).sum() - RIDGE * (theta @ theta) / 2
+    return float(value), np.concatenate([z.T @ ((y - p) * line * bounded), (seen - moves).ravel()]) - RIDGE * theta
+
+
 class LineCrf:
     """weights over line features (and a bias), edge potentials, and the calibration of the document's log-odds."""
 
@@ -121,17 +142,10 @@ class LineCrf:
         start, size = chains(row)
         self.mean, self.sd = x.mean(0), x.std(0) + 1e-6
         z = np.concatenate([(x - self.mean) / self.sd, np.ones((len(x), 1))], axis=1)
-        y = np.repeat(label, size)
-        seen = np.zeros((2, 2))
-        for c in (0, 1):
-            seen[c, c] = (size[label == c] - 1).sum()
-        docs, m, v = len(size), 0.0, 0.0
+        m, v = 0.0, 0.0
         theta = np.zeros(z.shape[1] + 4)
-        share = np.repeat(1.0 / size, size)  # each document counts once, however many lines
-        for k in range(1, STEPS + 1):  # Adam on the conditional likelihood
-            w, edge = theta[:-4], theta[-4:].reshape(2, 2)
-            p, moves, _ = marginals(z @ w, edge, start, size)
-            g = np.concatenate([z.T @ ((y - p) * share) / docs, ((seen - moves) / max(1, len(y))).ravel()]) - RIDGE * theta
+        for k in range(1, STEPS + 1):  # Adam
+            g = objective(theta, z, start, size, label)[1]
             m, v = 0.9 * m + 0.1 * g, 0.99 * v + 0.01 * g * g
             theta = theta + RATE * (m / (1 - 0.9**k)) / (np.sqrt(v / (1 - 0.99**k)) + 1e-8)
         self.w, self.edge = theta[:-4], theta[-4:].reshape(2, 2)
@@ -166,13 +180,17 @@ class LineCrf:
 def training_rows(docs: DataFrame, labels: DataFrame, column: str, mod: int, out: int, sample: int) -> DataFrame:
     """(doc_id, text, y) of at most `sample` labelled documents whose crc32 modulo mod isn't out, in the order of a hash."""
     y = labels.where(F.col(column).isNotNull() & F.col("doc_id").isNotNull() & (crc_mod(F.col("doc_id"), mod) != out))
-    y = y.groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max(column).cast("int").alias("y")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
-    return docs.select("doc_id", "text").join(F.broadcast(y), "doc_id")  # `sample` rows at most
+    y = y.groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max(column).cast("int").alias("y"))
+    y = drawn(y.withColumn("h", F.xxhash64("doc_id")), "h", sample).select("doc_id", "y")
+    met = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(y), "doc_id")  # `sample` rows at most
+    # of a repeated id, the text of smallest hash
+    one = met.groupBy("doc_id", "y").agg(F.min(F.struct(F.xxhash64("text").alias("h"), F.col("text").alias("text"))).alias("t"))
+    return one.select("doc_id", F.col("t.text").alias("text"), "y")
 
 
 def fit_quality(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, mod: int = 3, out: int = 1) -> LineCrf:
     ship(docs.sparkSession)
-    got = training_rows(docs, labels, "quality", mod, out, sample).mapInArrow(_sampled, "doc_id long, y int, x binary, weight binary").dropDuplicates(["doc_id"]).orderBy("doc_id").toPandas()
+    got = training_rows(docs, labels, "quality", mod, out, sample).mapInArrow(_sampled, "doc_id long, y int, x binary, weight binary").orderBy("doc_id").toPandas()
     if not len(got):
         return LineCrf()
     prior = float(np.clip(got["y"].mean(), 0.01, 0.99))

@@ -8,7 +8,7 @@ Learning reads at most `sample` labelled rows, picked by the order of a hash, an
 driver. Scoring covers all words of every text.
 
 Defined cases: null or blank text: no features, the score is that of the bias; null doc_id: scored, never learned from, not
-held out; repeated rows: scored each; no labelled rows: every score is 0.5; empty table: empty result.
+held out; repeated rows: scored each, and of a labelled id the text of smallest hash is learned from; no labelled rows: every score is 0.5; empty table: empty result.
 """
 
 from __future__ import annotations
@@ -93,7 +93,7 @@ class Sparse:
 
 
 def fit_toxicity(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, mod: int = 4, out: int = 2) -> Sparse:
-    got = training_rows(docs, labels, "toxic", mod, out, sample).mapInArrow(_sampled, "doc_id long, y int, x binary").dropDuplicates(["doc_id"])
+    got = training_rows(docs, labels, "toxic", mod, out, sample).mapInArrow(_sampled, "doc_id long, y int, x binary")
     xs, ys = [], []
     for r in got.orderBy("doc_id").collect():  # `sample` rows at most
         xs.append(np.frombuffer(r["x"], "<i4").astype(np.int64))
