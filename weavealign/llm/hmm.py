@@ -5,10 +5,11 @@ unseen one) belongs to one of RARE hashed classes and is then drawn from its cla
 is fixed, while the counts of all words, however many, stay a distributed table: the frequent ones are broadcast
 (a fixed bound), the others meet their documents in a join.
 
-Training: Baum-Welch from seeded random emissions. Every round reads every training document whole and is one job: partitions run
-forward and backward passes and return expected counts by symbol, which are added up by key; at most symbols x states numbers
-reach the driver. Rounds go on until the log likelihood gains less than TOL of itself. Training reads texts
-in segments of SEGMENT tokens. Scoring runs the scaled forward recursion over each whole text: its exact log10 likelihood.
+Training: Baum-Welch from seeded random emissions. Every round reads every training document as one chain, whole, and is
+one job: partitions run forward and backward passes and return expected counts in blocks of symbols, which are added up by
+block; symbols x states numbers reach the driver. Rounds go on until the log likelihood gains less than TOL of itself.
+Chains of like length advance together, a token at a time, so a long document costs time but no memory beyond its own.
+Scoring runs the scaled forward recursion over each whole text: its exact log10 likelihood.
 
 Defined cases: null or blank text: the end token alone; null doc_id: scored and not held out, not learned from; repeated rows: learned
 from and scored each; no training rows: N = V = 0, every word unseen; empty table: empty result.
@@ -28,7 +29,9 @@ from weavealign.llm.words import U, iter_words, signed, text_buffers
 
 STATES, FREQUENT, RARE = 12, 49_152, 16_383
 SYMBOLS = FREQUENT + RARE + 1
-TOL, SEGMENT, SEED, STAY = 1e-3, 256, 7, 0.9
+TOL, SEED, STAY = 1e-3, 7, 0.9
+#: Symbols of a block of expected counts; tokens advanced together; training tokens a task at least.
+WIDE, TOGETHER, TASK = 512, 1 << 19, 1 << 23
 #: The end token's hash; a word could share it with a chance of 2^-64.
 END = np.int64(0x5DEECE66D)
 #: The part of a state's emissions that follows the overall shares.
@@ -137,131 +140,173 @@ class Hmm:
         self.emit = (emit + weight * unigram[:, None]) / (emit.sum(0) + weight)
 
 
-def segments(rows: list[bytes], length: int = SEGMENT) -> list[np.ndarray]:
-    out = []
-    for r in rows:
-        x = np.frombuffer(r, "<u2")
-        out += [x[i : i + length] for i in range(0, len(x), length)]
-    return out
-
-
-def _columns(seqs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, list[int], np.ndarray]:
-    """Sequences, longest first, end to end: (flat, start of each, how many are longer than t, the order)."""
-    size = np.array([len(x) for x in seqs])
-    order = np.argsort(-size, kind="stable")
-    size = size[order]
-    flat = np.concatenate([seqs[i] for i in order]).astype(np.int64)
-    start = np.cumsum(size) - size
-    active = np.searchsorted(-size, -np.arange(size[0]), "left").tolist()
-    return flat, start, active, order
-
-
-def expect(hmm: Hmm, seqs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, float]:
-    """Expected (start, move, symbols seen, their states) and the log likelihood of short sequences."""
-    flat, start, active, _ = _columns(seqs)
-    e = hmm.emit[flat].astype(np.float32)
-    move, fwd, scale = hmm.move.astype(np.float32), np.empty_like(e), np.empty(len(flat), np.float32)
-    for t, n in enumerate(active):
-        i = start[:n] + t
-        a = e[i] * hmm.start.astype(np.float32) if t == 0 else (fwd[i - 1] @ move) * e[i]
-        scale[i] = a.sum(1)
-        fwd[i] = a / scale[i, None]
-    back = np.ones_like(e)
-    moves = np.zeros(move.shape)
-    for t in range(len(active) - 2, -1, -1):
-        i = start[: active[t + 1]] + t
-        nxt = e[i + 1] * back[i + 1] / scale[i + 1, None]
-        back[i] = nxt @ move.T
-        moves += fwd[i].T @ nxt
-    post = fwd * back
-    post /= post.sum(1, keepdims=True)
-    seen = np.flatnonzero(np.bincount(flat))
-    by_symbol = np.stack([np.bincount(flat, weights=post[:, s])[seen] for s in range(post.shape[1])], axis=1)
-    return post[start].sum(0), moves * hmm.move, seen, by_symbol, float(np.log(scale.astype(float)).sum())
-
-
-def log10_likelihood(hmm: Hmm, seqs: list[np.ndarray]) -> np.ndarray:
+def layout(data: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sequences, end to end, turned time by time, the longest first: (symbols, where each time begins and the end, the order)."""
+    order = np.argsort(-sizes, kind="stable")
+    n = sizes[order]
+    active = np.searchsorted(-n, -np.arange(n[0]), "left")
+    off = np.concatenate([[0], np.cumsum(active)])
+    rank = np.empty(len(order), np.int64)
+    rank[order] = np.arange(len(order))
+    time = np.arange(len(data)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+    out = np.empty(len(data), data.dtype)
+    out[off[time] + np.repeat(rank, sizes)] = data
+    return out, off, order
+
+
+def expect(hmm: Hmm, data: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, float]:
+    """Expected (start, move, symbols seen, their states) and the log likelihood of whole sequences."""
+    x, off, _ = layout(data, sizes)
+    e = np.take(hmm.emit.T.astype(np.float32), x, axis=1)  # states x tokens
+    move, fwd, scale = hmm.move.astype(np.float32), np.empty_like(e), np.empty(len(x), np.float32)
+    for t in range(len(off) - 1):
+        lo, hi = off[t], off[t + 1]
+        at = fwd[:, lo:hi]
+        if t:
+            np.matmul(move.T, fwd[:, off[t - 1] : off[t - 1] + hi - lo], out=at)
+            at *= e[:, lo:hi]
+        else:
+            np.multiply(e[:, lo:hi], hmm.start.astype(np.float32)[:, None], out=at)
+        s = at.sum(0)
+        scale[lo:hi] = s
+        at /= s
+    moves, back = np.zeros(move.shape), np.ones((len(move), off[-1] - off[-2]), np.float32)
+    for t in range(len(off) - 2, 0, -1):
+        lo, hi = off[t], off[t + 1]
+        before, n = off[t - 1], hi - lo
+        nxt = e[:, lo:hi] * back
+        nxt /= scale[lo:hi]
+        fwd[:, lo:hi] *= back  # the posterior from here on
+        moves += fwd[:, before : before + n] @ nxt.T
+        back = np.ones((len(move), lo - before), np.float32)
+        np.matmul(move, nxt, out=back[:, :n])
+    fwd[:, : off[1]] *= back
+    seen = np.flatnonzero(np.bincount(x))
+    by_symbol = np.stack([np.bincount(x, weights=post)[seen] for post in fwd], axis=1)
+    return fwd[:, : off[1]].sum(1, dtype=float), moves * hmm.move, seen, by_symbol, float(np.log(scale).sum(dtype=float))
+
+
+def log10_likelihood(hmm: Hmm, data: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     """The scaled forward recursion over whole sequences, all advanced a token at a time."""
-    flat, start, active, order = _columns(seqs)
-    total, a = np.zeros(len(seqs)), None
-    for t, n in enumerate(active):
-        e = hmm.emit[flat[start[:n] + t]]
-        a = e * hmm.start if t == 0 else (a[:n] @ hmm.move) * e
-        s = a.sum(1)
+    x, off, order = layout(data, sizes)
+    total, emit, move = np.zeros(len(sizes)), np.ascontiguousarray(hmm.emit.T), np.ascontiguousarray(hmm.move.T)
+    a = hmm.start[:, None]
+    for t in range(len(off) - 1):
+        n = off[t + 1] - off[t]
+        a = (a if t == 0 else move @ a[:, :n]) * emit[:, x[off[t] : off[t + 1]]]
+        s = a.sum(0)
         total[:n] += np.log10(s)
-        a /= s[:, None]
-    out = np.empty(len(seqs))
+        a /= s
+    out = np.empty(len(sizes))
     out[order] = total
     return out
 
 
-def _batches(column: pa.Array, tokens: int = 1 << 19) -> Iterator[tuple[int, int]]:
-    size = np.cumsum(np.diff(np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1]).astype(np.int64))
-    lo = 0
-    while lo < len(column):
-        hi = max(lo + 1, int(np.searchsorted(size, (size[lo - 1] if lo else 0) + 2 * tokens, "right")))
-        yield lo, hi
-        lo = hi
+def like_lengths(batches: Iterator[pa.RecordBatch], column: int, together: int = TOGETHER) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(symbols end to end, sizes) of chains whose lengths differ by a factor of two at most, about `together` tokens at a time."""
+    held: dict[int, list[np.ndarray]] = {}
+    count: dict[int, int] = {}
+    for b in batches:
+        for raw in b.column(column).to_pylist():
+            x = np.frombuffer(raw, "<u2")
+            if k := len(x).bit_length():
+                held.setdefault(k, []).append(x)
+                count[k] = count.get(k, 0) + len(x)
+                if count[k] >= together:
+                    yield np.concatenate(held[k]), np.array([len(y) for y in held.pop(k)])
+                    count[k] = 0
+    for rest in held.values():
+        yield np.concatenate(rest), np.array([len(y) for y in rest])
 
 
 def _expectations(shared):
-    """Training rows (symbols) -> (key, counts): a symbol's states, or -1 - s: moves from state s; -100: starts; -200: log likelihood."""
+    """Training rows (symbols) -> (key, counts): WIDE symbols' states a row as floats; row -1: starts, moves and log likelihood."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hmm = shared.value
         states = len(hmm.start)
         begin, moves, by_symbol, ll = np.zeros(states), np.zeros((states, states)), np.zeros((SYMBOLS, states)), 0.0
-        for b in batches:
-            for lo, hi in _batches(b.column(0)):
-                s, m, seen, c, own = expect(hmm, segments(b.column(0).slice(lo, hi - lo).to_pylist()))
-                begin += s
-                moves += m
-                by_symbol[seen] += c
-                ll += own
-        seen = np.flatnonzero(by_symbol.any(1))
-        if len(seen):
-            key = np.concatenate([seen, -1 - np.arange(states), [-100, -200]])
-            value = np.concatenate([by_symbol[seen], moves, begin[None], np.full((1, states), ll)])
-            yield pa.RecordBatch.from_arrays([pa.array(key, pa.int32()), *(pa.array(value[:, s]) for s in range(states))], ["key", *(f"c{s}" for s in range(states))])
+        for x, sizes in like_lengths(batches, 0):
+            s, m, seen, c, own = expect(hmm, x, sizes)
+            begin += s
+            moves += m
+            by_symbol[seen] += c
+            ll += own
+        if ll:
+            blocks = by_symbol.reshape(-1, WIDE * states)
+            used = np.flatnonzero(blocks.any(1))
+            yield pa.RecordBatch.from_arrays([pa.array([-1, *used.tolist()], pa.int32()), pa.array([np.concatenate([begin, moves.ravel(), [ll]]).tobytes(), *(blocks[k].astype("<f4").tobytes() for k in used)])], ["key", "counts"])
 
     return run
 
 
+def _add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(key, counts) -> a row a key; key -1 holds doubles, the others floats."""
+    sums: dict[int, np.ndarray] = {}
+    for b in batches:
+        for k, c in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+            sums[k] = sums.get(k, 0) + np.frombuffer(c, "<f8" if k < 0 else "<f4").astype(float)
+    if sums:
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([v.tobytes() for v in sums.values()])], ["key", "counts"])
+
+
+def _batches(column: pa.Array, tokens: int = 1 << 21) -> Iterator[tuple[int, int]]:
+    size = np.cumsum(np.diff(np.frombuffer(column.buffers()[1], np.int32)[column.offset : column.offset + len(column) + 1]).astype(np.int64))
+    lo = 0
+    while lo < len(column):
+        hi = max(lo + 1, int(np.searchsorted(size, (size[lo - 1] if lo else 0) + 2 * tokens, "right")))
+        yield lo, hi
+        lo = hi
+
+
 def _forward(shared):
     """(doc_id, row, n_tokens, n_known, base, symbols) -> the same with the log10 likelihood for the symbols."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hmm = shared.value
         for b in batches:
-            for lo, hi in _batches(b.column(5), 1 << 21):
-                x = [np.frombuffer(r, "<u2") for r in b.column(5).slice(lo, hi - lo).to_pylist()]
-                yield pa.RecordBatch.from_arrays([*(b.column(k).slice(lo, hi - lo) for k in range(5)), pa.array(log10_likelihood(hmm, x))], ["doc_id", "row", "n_tokens", "n_known", "base", "ll"])
+            for lo, hi in _batches(b.column(5)):
+                x = b.column(5).slice(lo, hi - lo)
+                data, off = text_buffers(x)
+                got = log10_likelihood(hmm, data[off[0] : off[-1]].view("<u2"), np.diff(off) // 2)
+                yield pa.RecordBatch.from_arrays([*(b.column(k).slice(lo, hi - lo) for k in range(5)), pa.array(got)], ["doc_id", "row", "n_tokens", "n_known", "base", "ll"])
 
     return run
 
 
-def train(coded: DataFrame, unigram: np.ndarray, boost: np.ndarray | None = None, states: int = STATES, tol: float = TOL) -> tuple[Hmm, list[float]]:
+def train(coded: DataFrame, unigram: np.ndarray, boost: np.ndarray | None = None, states: int = STATES, tol: float = TOL, tasks: int = 1 << 30) -> tuple[Hmm, list[float]]:
     """The model and the log likelihood (natural) of all training rows before each round; rounds end where it gains less than tol of itself."""
     spark = coded.sparkSession
     hmm, likelihoods = Hmm(unigram, boost, states), []
-    texts = coded.where("train").select("symbols")
-    columns = [f"c{s}" for s in range(states)]
+    texts = coded.where("train").select("symbols").coalesce(tasks)
     while len(likelihoods) < 2 or likelihoods[-1] - likelihoods[-2] >= tol * abs(likelihoods[-2]):
         shared = spark.sparkContext.broadcast(hmm)
-        part = texts.mapInArrow(_expectations(shared), "key int, " + ", ".join(f"{c} double" for c in columns))
-        got = part.groupBy("key").agg(*(F.sum(c).alias(c) for c in columns)).toPandas().set_index("key")  # SYMBOLS + states + 2 rows at most
+        part = texts.mapInArrow(_expectations(shared), "key int, counts binary")
+        got = {r["key"]: np.frombuffer(r["counts"], "<f8") for r in part.repartition(8, "key").mapInArrow(_add, "key int, counts binary").collect()}  # SYMBOLS / WIDE + 1 rows at most
         shared.destroy()
-        if got.empty:
+        if not got:
             break
-        emit = np.zeros((SYMBOLS, states))
-        own = got[got.index >= 0]
-        emit[own.index.to_numpy()] = own.to_numpy()
-        likelihoods.append(float(got.loc[-200].iloc[0]))
+        emit = np.zeros((SYMBOLS // WIDE, WIDE * states))
+        own = got.pop(-1)
+        for k, c in got.items():
+            emit[k] = c
+        likelihoods.append(float(own[-1]))
         hmm = Hmm(unigram, boost, states)
-        hmm.update(got.loc[-100].to_numpy(), np.stack([got.loc[-1 - s].to_numpy() for s in range(states)]), emit, unigram)
+        hmm.update(own[:states], own[states:-1].reshape(states, states), emit.reshape(SYMBOLS, states), unigram)
     return hmm, likelihoods
 
 
+def frequent(counts: DataFrame, n: int = FREQUENT):
+    """The n most frequent tokens of counts (token, n), as pandas; a histogram of logarithmic steps shuts out the others first."""
+    step = F.floor(F.log2("n") * 64)
+    have, least = 0, 0
+    for r in sorted(counts.groupBy(step.alias("step")).agg(F.count(F.lit(1)).alias("k")).collect(), reverse=True):  # 64 x 64 rows at most
+        have, least = have + r["k"], r["step"]
+        if have >= n:
+            break
+    return counts.where(step >= least).orderBy(F.desc("n"), "token").limit(n).toPandas()
+
+
 def score_texts(docs: DataFrame, mod: int = 7, out: int = 2, states: int = STATES) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) for every row of docs (doc_id, text)."""
     spark = docs.sparkSession
@@ -272,7 +317,7 @@ def score_texts(docs: DataFrame, mod: int = 7, out: int = 2, states: int = STATE
     counts = ws.keep(rows.where("train").select("text").mapInArrow(_count, "token long, n long").groupBy("token").agg(F.sum("n").alias("n")), "counts")
     sums = counts.agg(F.sum("n"), F.count(F.lit(1))).first()
     n_all, v_all = int(sums[0] or 0), int(sums[1])
-    top = counts.orderBy(F.desc("n"), "token").limit(FREQUENT).toPandas()  # FREQUENT rows at most
+    top = frequent(counts)
     vocabulary = Vocabulary(top["token"].to_numpy(np.int64), top["n"].to_numpy(np.int64))
     least = spark.sparkContext.broadcast(vocabulary)
     rare = counts.join(spark.createDataFrame(top[["token"]].assign(f=True), "token long, f boolean") if len(top) else counts.limit(0).select("token", F.lit(True).alias("f")), "token", "left_anti")
@@ -292,7 +337,7 @@ def score_texts(docs: DataFrame, mod: int = 7, out: int = 2, states: int = STATE
 
     coded = rows.mapInArrow(_encode(least, n_all, v_all), "doc_id long, row long, train boolean, n_tokens long, n_known long, base double, symbols binary, rare array<long>, times array<int>")
     coded = ws.keep(coded, "coded")
-    hmm, _ = train(coded, unigram, boost, states)
+    hmm, _ = train(coded, unigram, boost, states, tasks=max(2 * spark.sparkContext.defaultParallelism, n_all // TASK))
 
     # rare words: their counts, and their share of their class, come by a join on the word
     each = coded.select("row", F.explode(F.arrays_zip("rare", "times")).alias("x")).select("row", F.col("x.rare").alias("token"), F.col("x.times").alias("times"))
