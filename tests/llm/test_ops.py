@@ -197,7 +197,7 @@ def test_op6_base_and_exact_forward(spark):
         for k in (1, 2):
             p *= m.move[s[k - 1], s[k]] * m.emit[x[k], s[k]]
         total += p
-    assert abs(hmm.log10_likelihood(m, [x])[0] - np.log10(total)) < 1e-9
+    assert abs(hmm.log10_likelihood(m, x, np.array([3]))[0] - np.log10(total)) < 1e-9
     docs, c = docs_of(spark), Counter()
     toks = {i: [*WORDS.findall((t or "").translate(LOWER)), None] for i, t in docs.items()}
     for i, x in toks.items():
@@ -209,6 +209,47 @@ def test_op6_base_and_exact_forward(spark):
         assert abs(r["base_score"] - want) < 1e-6 * abs(want) and r["n_known"] == sum(c[w] > 0 for w in toks[r["doc_id"]]) and r["train_tokens"] == n and r["score"] < 0
 
 
+def test_op6_expectations_by_enumeration(spark):
+    """Expected starts, moves and emissions of chains of several lengths, all paths added up; and over partitions as in one."""
+    rng = np.random.default_rng(4)
+    m = hmm.Hmm(np.full(5, 0.2), states=2)
+    m.start, m.move = np.array([0.3, 0.7]), np.array([[0.8, 0.2], [0.4, 0.6]])
+    seqs = [rng.integers(0, 5, n).astype("<u2") for n in (4, 1, 3, 4)]
+    begin, moves, emits, ll = np.zeros(2), np.zeros((2, 2)), np.zeros((5, 2)), 0.0
+    for x in seqs:
+        paths = {s: m.start[s[0]] * m.emit[x[0], s[0]] * np.prod([m.move[s[k - 1], s[k]] * m.emit[x[k], s[k]] for k in range(1, len(x))]) for s in np.ndindex(*[2] * len(x))}
+        z = sum(paths.values())
+        ll += np.log(z)
+        for s, p in paths.items():
+            begin[s[0]] += p / z
+            for k in range(len(x)):
+                emits[x[k], s[k]] += p / z
+                if k:
+                    moves[s[k - 1], s[k]] += p / z
+    b, mv, seen, by, own = hmm.expect(m, np.concatenate(seqs), np.array([len(x) for x in seqs]))
+    full = np.zeros((5, 2))
+    full[seen] = by
+    assert np.allclose(b, begin, atol=1e-5) and np.allclose(mv, moves, atol=1e-5) and np.allclose(full, emits, atol=1e-5) and abs(own - ll) < 1e-4
+    big = hmm.Hmm(np.full(hmm.SYMBOLS, 1 / hmm.SYMBOLS), states=2)
+    rows = spark.createDataFrame([(rng.integers(0, 900, int(n)).astype("<u2").tobytes(), True) for n in rng.integers(1, 300, 40)], "symbols binary, train boolean")
+    shared = spark.sparkContext.broadcast(big)
+    got = [{r["key"]: np.frombuffer(r["counts"], "<f8") for r in rows.repartition(k).mapInArrow(hmm._expectations(shared), "key int, counts binary").repartition(2, "key").mapInArrow(hmm._add, "key int, counts binary").collect()} for k in (1, 5)]
+    assert got[0].keys() == got[1].keys() and all(np.allclose(got[0][k], got[1][k], rtol=1e-3, atol=1e-3) for k in got[0])
+    _, steps = hmm.train(rows, np.full(hmm.SYMBOLS, 1 / hmm.SYMBOLS), states=2)
+    assert all(y >= x - 1e-4 * abs(x) for x, y in zip(steps, steps[1:], strict=False))
+
+
+def test_op6_odd(spark, odd):
+    got = defaultdict(list)
+    for r in hmm.score_texts(odd).collect():
+        got[r["doc_id"]].append((r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"]))
+        assert r["score"] < 0 and r["base_score"] < 0
+    assert got[4] == got[5] and got[4][0][1] == 1 and len(got[2]) == 2 and got[None][0][0] is False and got[7][0][1] == 400_001
+    assert hmm.score_texts(odd.limit(0)).count() == 0
+    alone = hmm.score_texts(odd.where("doc_id IS NULL")).first()
+    assert alone["train_tokens"] == 0 and alone["n_known"] == 0 and alone["n_tokens"] == 61
+
+
 def test_op8_recall_and_odd(spark):
     e = spark.read.parquet(f"{SF}/embeddings.parquet").toPandas()
     x, ids = np.stack(e["embedding"]).astype(float), e["vec_id"].to_numpy()
@@ -227,6 +268,31 @@ def test_op8_recall_and_odd(spark):
     assert [r["vec_id"] for r in out] == [1, 2, 7] and multiindex.search(v.limit(0), v.limit(0)).count() == 0
 
 
+def test_op8_lengths_crowds_and_parts(spark):
+    """Vectors of several lengths, a repeated id, a crowd of equal vectors and many small parts: as brute force, with all cells walked."""
+    rng = np.random.default_rng(8)
+    rows = [(i, [float(np.float32(a)) for a in rng.normal(size=4)]) for i in range(300)] + [(i, [1.0, 2.0, 3.0, 4.0]) for i in range(300, 420)]
+    rows += [(i, [float(i), 1.0]) for i in range(420, 432)] + [(7, [0.5, 0.5, 0.5, 0.5]), (440, [3.0])]
+    v = spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumn("score", F.lit("x"))
+    got = defaultdict(list)
+    for r in multiindex.search(v, v.where("vec_id % 10 = 0"), share=1.0, centroids=4, part=32).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append((r["score"], r["vec_id"]))
+    want = {}
+    for q, x in rows:
+        if q % 10 == 0:
+            same = sorted((float(np.sqrt(((np.array(y) - np.array(x)) ** 2).sum())), i) for i, y in rows if i != q and len(y) == len(x))[:10]
+            if same:
+                want[q] = same
+    assert got.keys() == want.keys()
+    for q in want:
+        assert [i for _, i in got[q]] == [i for _, i in want[q]] and np.allclose([a for a, _ in got[q]], [a for a, _ in want[q]])
+
+
+def test_op8_deals_every_cell():
+    first, parts = multiindex.deal(np.array([3, 0, 40, 2, 9, 70, 1]), 10)
+    assert list(parts) == [1, 1, 4, 1, 1, 7, 1] and all(first[c] + parts[c] <= first[c + 1] or parts[c] == 1 for c in range(6))
+
+
 @pytest.mark.parametrize(("op", "column", "mod", "out", "least"), [(crf.op9, "quality", 3, 1, 0.95), (toxicity.op10, "toxic", 4, 2, 0.85)])
 def test_held_out_accuracy(spark, op, column, mod, out, least):
     sf = "/root/testdata/sf0.01"
