@@ -4,7 +4,8 @@ Shingles have a global order: a bounded sketch of hashed counters gives each shi
 stands out), rarer levels first, hash order within a level. Two sets of Jaccard t or more share at least l shingles
 of their l-prefixes (size - ceil(t * size) + l first shingles). Each document picks its own l: a longer prefix
 costs rows, but a pair then needs min(l, l') common prefix shingles before it is verified, which shuts out
-documents that merely share a passage. Verification counts the whole sets.
+documents that merely share a passage. Verification counts the whole sets. The sketch has a fixed size: at a load of L shingles a counter, a shingle stands out
+from about 4 * sqrt(L) documents on, so the longest list of a shingle taken for rare grows with the root of the input.
 
 Equal sets are one class from the start. Then each prefix shingle's documents form a star round the one with the
 smallest part of rare shingles (of many edited copies, that is the text they come from); the stars' well-supported pairs are verified and joined to components. Only pairs of different components are
@@ -27,7 +28,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from weavealign.llm.common import Workspace, components, ship, table
-from weavealign.llm.words import U, Words, iter_words, mix, signed, text_buffers, window_hashes
+from weavealign.llm.idfilter import filter_of, may_hold
+from weavealign.llm.words import U, Words, iter_words, lists, mix, signed, text_buffers, window_hashes
 
 SHINGLE, PERCENT = 5, 75
 #: Counters of the sketch (its memory on each worker is four bytes each, whatever the input) and their blocks.
@@ -37,6 +39,8 @@ BASE_RATE = 0.005
 #: Size, required matches, part of rare shingles and place share one number beside each prefix shingle. The place is kept as
 #: a part of the size, rounded down; it reads back exactly up to 2^PLACE_BITS shingles, and beyond that never too high.
 MATCH_BITS, RARE_BITS, PLACE_BITS = 14, 8, 12
+#: The end of level 0 in the global order.
+FAR = (1 << 60) - 1
 
 
 def _shingles(w: Words, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -63,9 +67,15 @@ def _count(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(COUNTERS, np.int64)
         shift = U(64 - COUNTERS.bit_length() + 1)
+        held: list[np.ndarray] = []
         for b in batches:
             for w in iter_words(*text_buffers(b.column(0)), fold=True):
-                total += np.bincount((_shingles(w, width)[0] >> shift).astype(np.int64), minlength=COUNTERS)
+                held.append((_shingles(w, width)[0] >> shift).astype(np.int32))
+                if sum(map(len, held)) > COUNTERS:
+                    total += np.bincount(np.concatenate(held), minlength=COUNTERS)
+                    held.clear()
+        if held:
+            total += np.bincount(np.concatenate(held), minlength=COUNTERS)
         used = [k for k in range(COUNTERS // BLOCK) if total[k * BLOCK : (k + 1) * BLOCK].any()]
         if used:
             yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([total[k * BLOCK : (k + 1) * BLOCK].astype("<u4").tobytes() for k in used])], ["block", "counts"])
@@ -126,7 +136,11 @@ def _ordered(w: Words, width: int, level: np.ndarray) -> list[np.ndarray]:
 
 
 def _profile(width: int, percent: int, sketched):
-    """Rows (doc_id, th, text) -> (doc_id, th, n, fp1, fp2, meta, cold, prefix); cold: prefix shingles of level 0."""
+    """Rows (doc_id, th, text) -> (doc_id, th, n, fp1, fp2, meta, cold, end, prefix).
+
+    cold: prefix shingles of level 0; end: the place in the global order up to which the prefix holds all of the document's
+    shingles of level 0, FAR where it holds every one of them.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         level, excess = sketched.value
@@ -151,67 +165,84 @@ def _profile(width: int, percent: int, sketched):
                     fp.append(signed(c[off[1:]] - c[off[:-1]]))
                 size = np.array([len(x) for x in take])
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0).slice(w.lo, w.hi - w.lo), b.column(1).slice(w.lo, w.hi - w.lo), pa.array(n.astype(np.int32)), pa.array(fp[0]), pa.array(fp[1]), pa.array(meta, pa.int64()), pa.array(cold, pa.int32()), pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]).astype(np.int32)), pa.array(signed(np.concatenate(take))))],
-                    ["doc_id", "th", "n", "fp1", "fp2", "meta", "cold", "prefix"],
+                    [b.column(0).slice(w.lo, w.hi - w.lo), b.column(1).slice(w.lo, w.hi - w.lo), pa.array(n.astype(np.int32)), pa.array(fp[0]), pa.array(fp[1]), pa.array(meta, pa.int64()), pa.array(cold, pa.int32()), pa.array(np.where(size > np.array(cold), FAR, [int(x[-1]) & FAR if len(x) else 0 for x in take])), pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]).astype(np.int32)), pa.array(signed(np.concatenate(take))))],
+                    ["doc_id", "th", "n", "fp1", "fp2", "meta", "cold", "end", "prefix"],
                 )
 
     return run
 
 
-def _sets(width: int, sketched):
-    """Rows (rep, text) -> (rep, shingles)."""
+def _sets(width: int, sketched, wanted):
+    """Rows (doc_id, th, text) -> (rep, th, shingles) of those that the filter lets through."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         level, _ = sketched.value
         for b in batches:
-            for w in iter_words(*text_buffers(b.column(1)), fold=True):
+            b = b.filter(pa.array(may_hold(wanted.value, b.column(0))))
+            for w in iter_words(*text_buffers(b.column(2)), fold=True):
                 sets = _ordered(w, width, level)
-                size = np.array([len(x) for x in sets])
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(w.lo, w.hi - w.lo), pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]).astype(np.int32)), pa.array(signed(np.concatenate(sets))))], ["rep", "shingles"])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(w.lo, w.hi - w.lo), b.column(1).slice(w.lo, w.hi - w.lo), lists(signed(np.concatenate(sets)), np.array([len(x) for x in sets]))], ["rep", "th", "shingles"])
 
     return run
 
 
-def _verified(ws: Workspace, pairs: DataFrame, sets: DataFrame, percent: int, name: str) -> DataFrame:
-    """Those (u, v) of which the whole sets reach the similarity."""
+def _verified(ws: Workspace, pairs: DataFrame, rows: DataFrame, reps: DataFrame, sketched, width: int, percent: int, name: str) -> DataFrame:
+    """Those (u, v) of which the whole sets reach the similarity.
+
+    Only the sets of documents that occur in a pair are made and moved: a filter of a fixed size shuts out
+    nearly all others where the texts are read, and a join the rest.
+    """
+    pairs = ws.keep(pairs, f"{name}-pairs")
+    ids = pairs.select(F.col("u").alias("rep")).union(pairs.select("v")).distinct()
+    ids = ws.keep(reps.select("rep", F.col("rth").alias("th")).join(ids, "rep"), f"{name}-ids")
+    made = rows.mapInArrow(_sets(width, sketched, filter_of(ids.select("rep"))), "rep long, th long, shingles array<long>")
+    sets = ws.keep(made.join(ids, ["rep", "th"]).drop("th"), f"{name}-sets")
     left = pairs.join(sets.select(F.col("rep").alias("v"), F.col("shingles").alias("sv")), "v")
     both = left.join(sets.select(F.col("rep").alias("u"), F.col("shingles").alias("su")), "u")
     common = both.select("u", "v", F.size(F.array_intersect("su", "sv")).alias("common"), (F.size("su") + F.size("sv")).alias("total"))
-    return ws.keep(common.where(100 * F.col("common") >= percent * (F.col("total") - F.col("common"))).select("u", "v"), name)
+    out = ws.keep(common.where(100 * F.col("common") >= percent * (F.col("total") - F.col("common"))).select("u", "v"), name)
+    ws.drop(f"{name}-pairs", f"{name}-ids", f"{name}-sets")
+    return out
 
 
 def _open_pairs(live: DataFrame, percent: int) -> DataFrame:
     """(u, v): pairs of different components that no bound excludes; x is the smaller set and y the larger.
 
-    What they share is counted over the pair's own prefixes. One side of a pair is always outside the shingle's first
-    component, so that a large component is no square.
+    What they share is counted over the pair's own prefixes. Of two documents, the one whose prefix ends first lacks
+    nothing that the other's prefix could tell: its `dead` shingles, which no prefix outside its component holds, are missing
+    from the other. So of any pair one is `rich`: its dead shingles leave enough for a link. Documents that
+    merely share a passage are not, and are never paired with each other. Neither are two of a shingle's first component, so that
+    a large component is no square.
     """
-    short = {"rep": "id", "n": "n", "l": "l", "cold": "cold", "far": "far", "dead": "dead", "strict": "strict", "room": "room", "comp": "comp", "at": "at", "inner": "inner"}
-    live = live.withColumn("inner", F.col("comp") == F.col("head"))
+    short = {"rep": "id", "n": "n", "l": "l", "cold": "cold", "end": "end", "dead": "dead", "strict": "strict", "room": "room", "comp": "comp", "at": "at", "inner": "inner", "rich": "rich"}
+    rich = (100 + percent) * (F.col("n") - F.col("dead")) >= percent * F.ceil((100 + percent) * F.col("n") / 100)
+    live = live.withColumn("inner", F.col("comp") == F.col("head")).withColumn("rich", rich)
     row = F.struct(*[F.col(c).alias(k) for c, k in short.items()])
-    a, b = live.where("NOT inner").select("s", row.alias("a")), live.select("s", row.alias("b"))
+    a, b = live.where("rich").select("s", row.alias("a"), F.col("inner").alias("ai")), live.select("s", row.alias("b"))
     smaller = F.struct("a.n", "a.id") < F.struct("b.n", "b.id")
     x, y = (lambda k: F.when(smaller, F.col(f"a.{k}")).otherwise(F.col(f"b.{k}"))), (lambda k: F.when(smaller, F.col(f"b.{k}")).otherwise(F.col(f"a.{k}")))
     frequent = F.shiftrightunsigned("s", 60) > 0
     total = percent * (F.col("a.n") + F.col("b.n"))
     # dead shingles leave too little
-    least = F.least(F.col("a.n") - F.when(F.col("b.far"), F.col("a.dead")).otherwise(0), F.col("b.n") - F.when(F.col("a.far"), F.col("b.dead")).otherwise(0))
+    least = F.least(F.col("a.n") - F.when(F.col("b.end") >= F.col("a.end"), F.col("a.dead")).otherwise(0), F.col("b.n") - F.when(F.col("a.end") >= F.col("b.end"), F.col("b.dead")).otherwise(0))
     # a frequent shingle in both prefixes: both are far, and if no rare one is shared, each lacks all those of the other
     fits = x("strict") & (y("room") >= x("n")) & (x("room") >= y("n"))
-    possible = F.when(frequent, fits).otherwise((100 + percent) * least >= total)
+    possible = ((100 + percent) * least >= total) & (~frequent | fits)
     # those of their common shingles that a pair needs lie this early in both, for what follows must suffice for the rest
     late = F.least("a.l", "b.l") - F.ceil(total / (100 + percent))
     early = (F.col("a.at") < F.col("a.n") + late) & (F.col("b.at") < F.col("b.n") + late)
-    met = a.join(b, "s").where(early & (F.col("a.comp") != F.col("b.comp")) & (F.col("b.inner") | (F.col("a.id") < F.col("b.id"))) & (100 * x("n") >= percent * y("n")) & possible)
-    names = ("id", "n", "l", "cold", "far")
-    met = met.select(frequent.alias("frequent"), *[x(k).alias(f"{k}x") for k in names], *[y(k).alias(f"{k}y") for k in names])
+    apart = early & (F.col("a.comp") != F.col("b.comp")) & (100 * x("n") >= percent * y("n")) & possible
+    outer = a.where("NOT ai").join(b, "s").where(apart & (F.col("b.inner") | ~F.col("b.rich") | (F.col("a.id") < F.col("b.id"))))
+    inner = a.where("ai").join(b.where("NOT b.inner AND NOT b.rich"), "s").where(apart)
+    names = ("id", "n", "l", "cold", "end")
+    met = outer.union(inner).select(frequent.alias("frequent"), *[x(k).alias(f"{k}x") for k in names], *[y(k).alias(f"{k}y") for k in names])
     met = met.groupBy("idx", "idy", "nx", "ny").agg(F.count_if(~F.col("frequent")).alias("rare"), F.count_if("frequent").alias("hot"), *[F.first(f"{k}{e}").alias(f"{k}{e}") for k in names[2:] for e in "xy"])
     # what of a pair's prefix of one side is rare and not shared is missing from the other side, if that is far
     need = F.ceil(percent * (F.col("nx") + F.col("ny")) / (100 + percent))
     enough = F.least("lx", "ly")
     end = {e: F.col(f"n{e}") - need + enough for e in "xy"}
     seen = {e: F.least(f"cold{e}", end[e]) for e in "xy"}
-    lack = {e: F.when(F.col(f"far{o}"), seen[e] - F.col("rare") - F.col(f"cold{o}") + seen[o]).otherwise(0) for e, o in ("xy", "yx")}
+    lack = {e: F.when(F.col(f"end{o}") == FAR, seen[e] - F.col("rare") - F.col(f"cold{o}") + seen[o]).otherwise(0) for e, o in ("xy", "yx")}
     rest = F.least(end["x"] - seen["x"], end["y"] - seen["y"])
     kept = F.when(F.col("rare") > 0, (F.least(F.col("nx") - lack["x"], F.col("ny") - lack["y"]) >= need) & (F.col("rare") + rest >= enough)).otherwise(F.col("hot") >= enough)
     return met.where(kept).select(F.least("idx", "idy").alias("u"), F.greatest("idx", "idy").alias("v")).distinct()
@@ -224,13 +255,15 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     ws = Workspace(spark, "near")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("th"), "text")
     sketched = spark.sparkContext.broadcast(levels(sketch(rows.select("text"), width)))  # a fixed 5 bytes a counter
-    profile = ws.keep(rows.mapInArrow(_profile(width, percent, sketched), "doc_id long, th long, n int, fp1 long, fp2 long, meta long, cold int, prefix array<long>"), "profile")
+    profile = ws.keep(rows.mapInArrow(_profile(width, percent, sketched), "doc_id long, th long, n int, fp1 long, fp2 long, meta long, cold int, end long, prefix array<long>"), "profile")
+    plain = ws.keep(profile.drop("meta", "prefix"), "plain")
 
     # equal sets: one representative each
-    some = profile.where("n > 0 AND doc_id IS NOT NULL")
-    reps = some.groupBy("fp1", "fp2", "n").agg(F.min(F.struct("doc_id", "th")).alias("r"))
+    some = "n > 0 AND doc_id IS NOT NULL"
+    reps = plain.where(some).groupBy("fp1", "fp2", "n").agg(F.min(F.struct("doc_id", "th")).alias("r"))
     reps = ws.keep(reps.select("fp1", "fp2", "n", F.col("r.doc_id").alias("rep"), F.col("r.th").alias("rth")), "reps")
-    own = some.select("doc_id", "th", "n", "meta", "cold", "prefix").join(reps.select(F.col("rep").alias("doc_id"), F.col("rth").alias("th"), "n"), ["doc_id", "th", "n"], "left_semi")
+    chosen = reps.select(F.col("rep").alias("doc_id"), F.col("rth").alias("th"), "n")
+    own = profile.where(some).select("doc_id", "th", "n", "meta", "prefix").join(chosen, ["doc_id", "th", "n"], "left_semi")
 
     # one row for each prefix shingle that two representatives share, with the hub of its star
     each = own.select(F.col("doc_id").alias("rep"), "n", "meta", F.posexplode("prefix").alias("at", "s"))
@@ -252,34 +285,36 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     least = F.col("n") - F.floor((percent * F.col("n") + 99) / 100) + F.col("l")
     strong = ws.keep(star.where(3 * F.col("k") >= least).select(F.col("hub").alias("u"), F.col("rep").alias("v")), "strong")
 
-    wanted = shared.select("rep").distinct()
-    texts = reps.select("rep", "rth").join(wanted, "rep", "left_semi")
-    full = rows.join(texts, (rows["doc_id"] == texts["rep"]) & (rows["th"] == texts["rth"])).select("rep", "text")
-    sets = ws.keep(full.mapInArrow(_sets(width, sketched), "rep long, shingles array<long>"), "sets")
-    links = _verified(ws, strong, sets, percent, "links0")
+    ws.drop("profile")
+    links = _verified(ws, strong, rows, reps, sketched, width, percent, "links0")
     comp = ws.keep(components(ws, links, "c0"), "comp0")
 
-    # What is left: pairs of different components. `cold`: a document's rare prefix shingles, all of its rare ones if the
-    # prefix is `far`, that is if it goes on to frequent shingles. A far prefix lacks every `dead` one, which no other prefix holds.
+    # What is left: pairs of different components, on the shingles that prefixes of two components hold. `cold`: a document's rare
+    # prefix shingles; `dead`: those of them that no prefix outside its component holds.
     # Two texts of one id and size (never so in sound tables) are told nothing about: no bound holds for them.
-    alive = shared.groupBy("rep", "n").agg(F.count_if(F.shiftrightunsigned("s", 60) == 0).alias("alive"))
+    at = shared.select("s", "rep", "n", "l", "at").join(comp.select(F.col("node").alias("rep"), "comp"), "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
+    apart = ws.keep(at.groupBy("s").agg(F.min("comp").alias("head"), F.max("comp").alias("tail")).where("head < tail").drop("tail"), "apart")
+    at = ws.keep(at.join(apart, "s"), "at")
+    alive = at.groupBy("rep", "n").agg(F.count_if(F.shiftrightunsigned("s", 60) == 0).alias("alive"))
     alone = F.count(F.lit(1)) == 1
-    facts = own.groupBy(F.col("doc_id").alias("rep"), "n").agg(F.when(alone, F.min("cold")).otherwise(0).alias("cold"), (alone & F.min(F.size("prefix") > F.col("cold"))).alias("far")).join(alive, ["rep", "n"])
-    facts = facts.select("rep", "n", "far", "cold", (F.col("cold") - F.col("alive")).alias("dead"))
-    at = shared.select("s", "rep", "n", "l", "at").join(comp.select(F.col("node").alias("rep"), "comp"), "rep", "left").withColumn("comp", F.coalesce("comp", "rep")).join(facts, ["rep", "n"])
+    own = plain.where(some).join(chosen, ["doc_id", "th", "n"], "left_semi")
+    facts = own.groupBy(F.col("doc_id").alias("rep"), "n").agg(F.when(alone, F.min("cold")).otherwise(0).alias("cold"), F.when(alone, F.min("end")).otherwise(-1).alias("end"), alone.alias("alone")).join(alive, ["rep", "n"])
+    facts = facts.select("rep", "n", "end", "cold", F.when(F.col("alone"), F.col("cold") - F.col("alive")).otherwise(0).alias("dead"))
     strict = (100 + percent) * (F.col("n") - F.col("cold")) >= 2 * percent * F.col("n")
     room = F.floor((100 + percent) * (F.col("n") - F.col("cold")) / percent) - F.col("n")
-    open_ = at.groupBy("s").agg(F.min("comp").alias("head"), F.max("comp").alias("tail"), F.min(F.when(strict, F.col("n"))).alias("least")).where("head < tail").drop("tail")
-    live = ws.keep(at.withColumn("strict", strict).withColumn("room", room).join(open_, "s"), "live")
+    live = ws.keep(at.join(facts, ["rep", "n"]).withColumn("strict", strict).withColumn("room", room), "live")
+    ws.drop("apart", "at")
+    least = live.where(strict & (F.shiftrightunsigned("s", 60) > 0)).groupBy("s").agg(F.min("n").alias("least"))
     ws.drop("shared", "strong", "comp0", "c0-edges")
     # of a pair that has but frequent shingles in common, x has few rare ones (`strict`) and y has `room` for a set of its size
-    fits = live.where((F.shiftrightunsigned("s", 60) == 0) | F.col("strict") | (F.col("room") >= F.col("least")))
-    more = _verified(ws, _open_pairs(fits, percent), sets, percent, "links1")
+    hot = F.shiftrightunsigned("s", 60) > 0
+    fits = live.where(~hot).unionByName(live.where(hot).join(least, "s", "left").where(F.col("strict") | (F.col("room") >= F.col("least"))).drop("least"))
+    more = _verified(ws, _open_pairs(fits, percent), rows, reps, sketched, width, percent, "links1")
     final = ws.keep(components(ws, links.union(more), "c1"), "comp1")
-    ws.drop("sets", "live", "links0", "links1", "c1-edges")
+    ws.drop("live", "links0", "links1", "c1-edges")
 
     classes = reps.join(final, reps["rep"] == final["node"], "left").select("fp1", "fp2", "n", F.coalesce("comp", "rep").alias("comp"))
-    own_class = profile.select("doc_id", "th", "n", "fp1", "fp2").join(classes, ["fp1", "fp2", "n"], "left")
+    own_class = plain.select("doc_id", "th", "n", "fp1", "fp2").join(classes, ["fp1", "fp2", "n"], "left")
     own = F.when(F.col("doc_id").isNotNull(), F.coalesce("comp", "doc_id"))
     return own_class.select("doc_id", "th", F.col("n").cast("long").alias("n_shingles"), own.alias("component_id"))
 
