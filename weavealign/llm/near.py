@@ -39,6 +39,7 @@ BASE_RATE = 0.005
 #: Size, required matches, part of rare shingles and place share one number beside each prefix shingle. The place is kept as
 #: a part of the size, rounded down; it reads back exactly up to 2^PLACE_BITS shingles, and beyond that never too high.
 MATCH_BITS, RARE_BITS, PLACE_BITS = 14, 8, 12
+QUADS = ["q0", "q1", "q2", "q3"]
 #: The end of level 0 in the global order.
 FAR = (1 << 60) - 1
 
@@ -136,10 +137,10 @@ def _ordered(w: Words, width: int, level: np.ndarray) -> list[np.ndarray]:
 
 
 def _profile(width: int, percent: int, sketched):
-    """Rows (doc_id, th, text) -> (doc_id, th, n, fp1, fp2, meta, cold, end, prefix).
+    """Rows (doc_id, th, text) -> (doc_id, th, n, fp1, fp2, meta, cold, end, q0 .. q3, prefix).
 
     cold: prefix shingles of level 0; end: the place in the global order up to which the prefix holds all of the document's
-    shingles of level 0, FAR where it holds every one of them.
+    shingles of level 0, FAR where it holds every one of them; q: 256 bits, each the parity of the shingles that fall to it.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -164,9 +165,11 @@ def _profile(width: int, percent: int, sketched):
                     np.cumsum(mix(flat * U(salt)), out=c[1:])
                     fp.append(signed(c[off[1:]] - c[off[:-1]]))
                 size = np.array([len(x) for x in take])
+                odd = np.bincount((np.repeat(np.arange(len(n)), n) << 8) + (flat & U(255)).astype(np.int64), minlength=len(n) << 8) & 1
+                quads = np.packbits(odd.reshape(len(n), 256).astype(np.uint8), axis=1).view(np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0).slice(w.lo, w.hi - w.lo), b.column(1).slice(w.lo, w.hi - w.lo), pa.array(n.astype(np.int32)), pa.array(fp[0]), pa.array(fp[1]), pa.array(meta, pa.int64()), pa.array(cold, pa.int32()), pa.array(np.where(size > np.array(cold), FAR, [int(x[-1]) & FAR if len(x) else 0 for x in take])), pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]).astype(np.int32)), pa.array(signed(np.concatenate(take))))],
-                    ["doc_id", "th", "n", "fp1", "fp2", "meta", "cold", "end", "prefix"],
+                    [b.column(0).slice(w.lo, w.hi - w.lo), b.column(1).slice(w.lo, w.hi - w.lo), pa.array(n.astype(np.int32)), pa.array(fp[0]), pa.array(fp[1]), pa.array(meta, pa.int64()), pa.array(cold, pa.int32()), pa.array(np.where(size > np.array(cold), FAR, [int(x[-1]) & FAR if len(x) else 0 for x in take])), *(pa.array(np.ascontiguousarray(quads[:, k])) for k in range(4)), pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(size)]).astype(np.int32)), pa.array(signed(np.concatenate(take))))],
+                    ["doc_id", "th", "n", "fp1", "fp2", "meta", "cold", "end", "q0", "q1", "q2", "q3", "prefix"],
                 )
 
     return run
@@ -211,10 +214,11 @@ def _open_pairs(live: DataFrame, percent: int) -> DataFrame:
     What they share is counted over the pair's own prefixes. Of two documents, the one whose prefix ends first lacks
     nothing that the other's prefix could tell: its `dead` shingles, which no prefix outside its component holds, are missing
     from the other. So of any pair one is `rich`: its dead shingles leave enough for a link. Documents that
-    merely share a passage are not, and are never paired with each other. Neither are two of a shingle's first component, so that
+    merely share a passage are not, and are never paired with each other. Two that share frequent shingles differ at least in as many
+    shingles as their parity bits differ. Neither are two of a shingle's first component, so that
     a large component is no square.
     """
-    short = {"rep": "id", "n": "n", "l": "l", "cold": "cold", "end": "end", "dead": "dead", "strict": "strict", "room": "room", "comp": "comp", "at": "at", "inner": "inner", "rich": "rich"}
+    short = {"rep": "id", "n": "n", "l": "l", "cold": "cold", "end": "end", "dead": "dead", "strict": "strict", "room": "room", "comp": "comp", "at": "at", "inner": "inner", "rich": "rich"} | {q: q for q in QUADS}
     rich = (100 + percent) * (F.col("n") - F.col("dead")) >= percent * F.ceil((100 + percent) * F.col("n") / 100)
     live = live.withColumn("inner", F.col("comp") == F.col("head")).withColumn("rich", rich)
     row = F.struct(*[F.col(c).alias(k) for c, k in short.items()])
@@ -227,7 +231,9 @@ def _open_pairs(live: DataFrame, percent: int) -> DataFrame:
     least = F.least(F.col("a.n") - F.when(F.col("b.end") >= F.col("a.end"), F.col("a.dead")).otherwise(0), F.col("b.n") - F.when(F.col("a.end") >= F.col("b.end"), F.col("b.dead")).otherwise(0))
     # a frequent shingle in both prefixes: both are far, and if no rare one is shared, each lacks all those of the other
     fits = x("strict") & (y("room") >= x("n")) & (x("room") >= y("n"))
-    possible = ((100 + percent) * least >= total) & (~frequent | fits)
+    differ = sum((F.bit_count(F.col(f"a.{q}").bitwiseXOR(F.col(f"b.{q}"))) for q in QUADS), F.lit(0))
+    alike = F.coalesce(differ <= F.col("a.n") + F.col("b.n") - 2 * F.ceil(total / (100 + percent)), F.lit(True))
+    possible = ((100 + percent) * least >= total) & (~frequent | (fits & alike))
     # those of their common shingles that a pair needs lie this early in both, for what follows must suffice for the rest
     late = F.least("a.l", "b.l") - F.ceil(total / (100 + percent))
     early = (F.col("a.at") < F.col("a.n") + late) & (F.col("b.at") < F.col("b.n") + late)
@@ -255,7 +261,7 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     ws = Workspace(spark, "near")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("th"), "text")
     sketched = spark.sparkContext.broadcast(levels(sketch(rows.select("text"), width)))  # a fixed 5 bytes a counter
-    profile = ws.keep(rows.mapInArrow(_profile(width, percent, sketched), "doc_id long, th long, n int, fp1 long, fp2 long, meta long, cold int, end long, prefix array<long>"), "profile")
+    profile = ws.keep(rows.mapInArrow(_profile(width, percent, sketched), "doc_id long, th long, n int, fp1 long, fp2 long, meta long, cold int, end long, q0 long, q1 long, q2 long, q3 long, prefix array<long>"), "profile")
     plain = ws.keep(profile.drop("meta", "prefix"), "plain")
 
     # equal sets: one representative each
@@ -298,16 +304,17 @@ def near_duplicates(docs: DataFrame, width: int = SHINGLE, percent: int = PERCEN
     alive = at.groupBy("rep", "n").agg(F.count_if(F.shiftrightunsigned("s", 60) == 0).alias("alive"))
     alone = F.count(F.lit(1)) == 1
     own = plain.where(some).join(chosen, ["doc_id", "th", "n"], "left_semi")
-    facts = own.groupBy(F.col("doc_id").alias("rep"), "n").agg(F.when(alone, F.min("cold")).otherwise(0).alias("cold"), F.when(alone, F.min("end")).otherwise(-1).alias("end"), alone.alias("alone")).join(alive, ["rep", "n"])
-    facts = facts.select("rep", "n", "end", "cold", F.when(F.col("alone"), F.col("cold") - F.col("alive")).otherwise(0).alias("dead"))
+    facts = own.groupBy(F.col("doc_id").alias("rep"), "n").agg(F.when(alone, F.min("cold")).otherwise(0).alias("cold"), F.when(alone, F.min("end")).otherwise(-1).alias("end"), alone.alias("alone"), *[F.when(alone, F.min(q)).alias(q) for q in QUADS]).join(alive, ["rep", "n"])
+    facts = facts.select("rep", "n", "end", "cold", F.when(F.col("alone"), F.col("cold") - F.col("alive")).otherwise(0).alias("dead"), *QUADS)
     strict = (100 + percent) * (F.col("n") - F.col("cold")) >= 2 * percent * F.col("n")
     room = F.floor((100 + percent) * (F.col("n") - F.col("cold")) / percent) - F.col("n")
-    live = ws.keep(at.join(facts, ["rep", "n"]).withColumn("strict", strict).withColumn("room", room), "live")
+    hot = F.shiftrightunsigned("s", 60) > 0
+    live = at.join(facts, ["rep", "n"]).withColumn("strict", strict).withColumn("room", room)
+    live = ws.keep(live.withColumns({q: F.when(hot, F.col(q)) for q in QUADS}), "live")
     ws.drop("apart", "at")
-    least = live.where(strict & (F.shiftrightunsigned("s", 60) > 0)).groupBy("s").agg(F.min("n").alias("least"))
+    least = live.where(strict & hot).groupBy("s").agg(F.min("n").alias("least"))
     ws.drop("shared", "strong", "comp0", "c0-edges")
     # of a pair that has but frequent shingles in common, x has few rare ones (`strict`) and y has `room` for a set of its size
-    hot = F.shiftrightunsigned("s", 60) > 0
     fits = live.where(~hot).unionByName(live.where(hot).join(least, "s", "left").where(F.col("strict") | (F.col("room") >= F.col("least"))).drop("least"))
     more = _verified(ws, _open_pairs(fits, percent), rows, reps, sketched, width, percent, "links1")
     final = ws.keep(components(ws, links.union(more), "c1"), "comp1")
