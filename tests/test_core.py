@@ -7,23 +7,26 @@ from weavealign import queries as q
 from weavealign import workloads as w
 from weavealign.functions import text as tx
 from weavealign.operators import blocking as bl
+from weavealign.operators import encoders
 from weavealign.operators import ensemble as en
 from weavealign.operators import labeling as lb
 from weavealign.operators import metrics as mt
+from weavealign.operators import profile as pf
 from weavealign.operators.labelmodel import LabelModel
 from weavealign.plans import checks
+from weavealign.sources import beds
 from weavealign.sources import testbeds as tb
 
 SF = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("name", ["profile_elements", "profile_stems", "profile_synonyms", "block_candidates_fixed", "vote_matrix", "label_posterior", "lf_report", "mappings", "om_multi_repair", "st_tumbling_votes", "sm_tree", "q_imbalance", "op_asof_signup", "op_window_growth", "op_grouping_sets", "op_window_ranks", "op_range_edit_join", "udf_arrow_vote"])
+@pytest.mark.parametrize("name", ["profile_elements", "profile_stems", "profile_synonyms", "block_candidates_fixed", "vote_matrix", "label_posterior", "lf_report", "mappings", "model_gnb", "prf_covered", "feat_checked", "profile_trusted", "gold_documents", "w_containment", "om_multi_repair", "st_tumbling_votes", "sm_tree", "q_imbalance", "op_asof_signup", "op_window_growth", "op_grouping_sets", "op_window_ranks", "op_range_edit_join", "udf_arrow_vote"])
 def test_oracle(spark, name):
     got = q.QUERIES[name](spark, SF)
     cols = sorted(got.columns)
     norm = lambda rows: sorted((tuple(round(v, 6) if isinstance(v, float) else v for v in r) for r in rows), key=repr)
     c = duckdb.connect()
-    for t in "nation part lineitem documents labels pages events".split():
+    for t in "nation part lineitem documents labels pages events benchmark".split():
         c.execute(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
     cur = c.execute(q.SQL[name])
     at = [[x[0] for x in cur.description].index(k) for k in cols]
@@ -99,6 +102,57 @@ def test_flagship(spark):
     assert w.flagship(spark, SF).count() > 0
 
 
+def test_another_model_makes_other_mappings(spark):
+    """Pairs without votes, and pairs where the generator is undecided, follow the model."""
+    rows = spark.createDataFrame([(1, 1, None, 0, None, 0.9), (2, 2, 0.5, 1, None, 0.9), (3, 3, 0.9, 4, None, 0.4), (4, 4, None, 0, None, 0.2)], "src_id int, tgt_id int, p_soft double, n_soft int, y_hard int, p_dm double")
+    found = lambda r: {m["src_id"] for m in en.to_mappings(en.ensemble(r, 4)).collect()}
+    assert found(rows) == {1, 2, 3} and found(rows.withColumn("p_dm", 1 - F.col("p_dm"))) == {3, 4}
+
+
+def test_every_function_casts_each_vote_it_can(spark):
+    """Two small ontologies on which every labelling function acts."""
+    kind = "onto int, elem_id long, name string, label string, comment string, parent string"
+    rows = [(0, 1, "small ring", "small ring", None, "ring"), (0, 2, "red anvil", "red anvil", "a red one", "anvil"), (1, 11, "SmallRing", "small ring", None, "ring"), (1, 12, "SR", "small loop", "", "loop"), (1, 13, "zzz qqq www", "zzz qqq www", None, "x"), (1, 14, "small rings", "small rings", None, "y")]
+    lexicon = spark.createDataFrame([("ring", "loop")], "term string, synonym string")
+    sub = spark.createDataFrame([(0, 1, "k1"), (1, 11, "k1")], "onto int, elem_id long, child string")
+    link = spark.createDataFrame([(0, 1, "E1"), (1, 11, "E1")], "onto int, elem_id long, entity string")
+    known = spark.createDataFrame([(2, 13)], "src_id long, tgt_id long")
+    p = pf.complete(spark.createDataFrame(rows, kind), lexicon, sub, link, known)
+    pairs = p.where("onto = 0").select(F.col("elem_id").alias("src_id")).crossJoin(p.where("onto = 1").select(F.col("elem_id").alias("tgt_id")))
+    v = {(r["src_id"], r["tgt_id"]): r for r in w.votes(p, pairs).collect()}
+    cast = {c: {r[c] for r in v.values()} for c in lb.CORE.columns()}
+    assert all(x - {-1} for x in cast.values()) and {0, 1} <= cast["lf_near_primary_edit"] and {0, 1} <= cast["lf_rare_shared_terms"] and {0, 1} <= cast["lf_near_sentence_vec"]
+    assert v[1, 11]["lf_children_all_match"] == 1 and v[1, 12]["lf_children_all_match"] == -1 and v[2, 13]["lf_trusted_alignment"] == 1 and v[1, 13]["lf_trusted_alignment"] == -1
+    assert v[1, 12]["lf_shared_synonym"] == 1 and v[1, 12]["lf_acronym_of"] == 1 and v[1, 14]["lf_same_stems"] == 1 and v[1, 14]["lf_same_parent"] == -1 and v[1, 11]["lf_same_kb_entity"] == 1
+
+
+def test_word_vectors_bring_synonyms_together(spark):
+    p = w.profiles(spark, SF)
+    vec = {r["term"]: np.array(r["v"]) for r in encoders.indexed(p).collect()}
+    assert all(abs(np.linalg.norm(x) - 1) < 1e-9 for x in vec.values())
+    near = np.mean([vec[a] @ vec[b] for a, b in tb.LEXICON if a in vec and b in vec])
+    far = np.mean([vec[a] @ vec[b] for a, _ in tb.LEXICON for _, b in tb.LEXICON if a in vec and b in vec and (a, b) not in tb.LEXICON])
+    assert near > far
+    row = encoders.attach(p, encoders.indexed(p)).first()
+    assert len(row["b_name"]) == encoders.DIM and len(row["b_parent"]) == encoders.DIM
+
+
+def test_jaccard_pairs_by_brute_force(spark):
+    rng = np.random.default_rng(2)
+    rows = [(int(i % 2), int(i), [f"t{x}" for x in rng.choice(12, rng.integers(1, 9), replace=False)]) for i in range(60)]
+    got = {tuple(r) for r in beds.jaccard_pairs(spark.createDataFrame(rows, "onto int, elem_id long, tokens array<string>"), 60).collect()}
+    want = {(a, b) for o, a, x in rows for q, b, y in rows if o == 0 and q == 1 and 100 * len(set(x) & set(y)) >= 60 * len(set(x) | set(y))}
+    assert got == want and got
+
+
+def test_tasks_stay_apart(spark):
+    p, gold = beds.testbed(spark, SF, "catalogue7")
+    side = {r["elem_id"]: (r["task"], r["onto"]) for r in p.select("elem_id", "task", "onto").collect()}
+    pairs = w.candidates(p).collect()
+    assert len({t for t, _ in side.values()}) == 21 and all(side[r["src_id"]] == (side[r["tgt_id"]][0], 0) for r in pairs)
+    assert all(side[r["src_id"]][0] == side[r["tgt_id"]][0] for r in gold.collect())
+
+
 def test_containment_needs_the_whole_passage(spark, tmp_path):
     """Two passages with one opening of 60 characters."""
     head = "x" * 60
@@ -114,4 +168,4 @@ def test_label_runs_the_generator_until_it_settles(spark):
     more = w.label(p, v, iters=500, tol=1e-12).select(*ids, F.col("p_soft").alias("settled"))
     far = lambda lab: lab.join(more, ids).agg(F.max(F.abs(F.col("p_soft") - F.col("settled")))).first()[0]
     assert far(w.label(p, v)) < 0.01
-    assert far(w.label(p, v, **q.EM3)) > 0.01
+    assert far(w.label(p, v, **q.SETTLED)) < 0.01

@@ -25,26 +25,32 @@ def choose_bands(t: float, k: int = K) -> tuple[int, int]:
     return min(grid, key=lambda x: (round(abs(lsh_threshold(*x) - t), 9), -x[0] * x[1]))
 
 
+def _task(df: DataFrame) -> list[str]:
+    """Where there are several tasks, elements meet only within theirs."""
+    return [c for c in df.columns if c == "task"]
+
+
 def signatures(profiles: DataFrame, k: int = K) -> DataFrame:
     """(onto, elem_id, sig); elements without tokens have none and meet nobody."""
-    return profiles.select("onto", "elem_id", minhash(F.col("bag"), k).alias("sig")).where("sig IS NOT NULL")
+    return profiles.select(*_task(profiles), "onto", "elem_id", minhash(F.col("bag"), k).alias("sig")).where("sig IS NOT NULL")
 
 
 def banded(sigs: DataFrame, b: int, r: int) -> DataFrame:
-    return sigs.select("onto", "elem_id", F.posexplode(bands(F.col("sig"), b, r)).alias("band", "bucket"))
+    return sigs.select(*_task(sigs), "onto", "elem_id", F.posexplode(bands(F.col("sig"), b, r)).alias("band", "bucket"))
 
 
 def lsh_pairs(sigs: DataFrame, b: int, r: int) -> DataFrame:
     """(src_id, tgt_id, n_bands): sources (onto 0) meet the targets' index (onto 1) in (band, bucket)."""
     x = banded(sigs, b, r)
-    src = x.where("onto = 0").select("band", "bucket", F.col("elem_id").alias("src_id"))
-    tgt = x.where("onto = 1").select("band", "bucket", F.col("elem_id").alias("tgt_id"))
-    return src.join(tgt, ["band", "bucket"]).groupBy("src_id", "tgt_id").agg(F.count(F.lit(1)).alias("n_bands"))
+    on = [*_task(x), "band", "bucket"]
+    src = x.where("onto = 0").select(*on, F.col("elem_id").alias("src_id"))
+    tgt = x.where("onto = 1").select(*on, F.col("elem_id").alias("tgt_id"))
+    return src.join(tgt, on).groupBy("src_id", "tgt_id").agg(F.count(F.lit(1)).alias("n_bands"))
 
 
 def upper_bound(sigs: DataFrame, b: int, r: int) -> int:
     """Pairs with repeats that the buckets would make, from counts alone: nothing is paired."""
-    n = banded(sigs, b, r).groupBy("band", "bucket").agg(F.count_if(F.col("onto") == 0).alias("s"), F.count_if(F.col("onto") == 1).alias("t"))
+    n = banded(sigs, b, r).groupBy(*_task(sigs), "band", "bucket").agg(F.count_if(F.col("onto") == 0).alias("s"), F.count_if(F.col("onto") == 1).alias("t"))
     return int(n.agg(F.coalesce(F.sum(F.col("s") * F.col("t")), F.lit(0))).first()[0])
 
 
@@ -76,9 +82,10 @@ def adaptive(sigs: DataFrame, start: float = 0.95, step: float = 0.05, kappa: in
 
 def overlap_pairs(profiles: DataFrame, q: int = 2) -> DataFrame:
     """(src_id, tgt_id, n_shared) with q shared tokens or more: the blocker of attribute overlap."""
-    x = profiles.select("onto", "elem_id", F.explode("bag").alias("token"))
-    src, tgt = x.where("onto = 0").select("token", F.col("elem_id").alias("src_id")), x.where("onto = 1").select("token", F.col("elem_id").alias("tgt_id"))
-    return src.join(tgt, "token").groupBy("src_id", "tgt_id").agg(F.count(F.lit(1)).alias("n_shared")).where(F.col("n_shared") >= q)
+    on = [*_task(profiles), "token"]
+    x = profiles.select(*_task(profiles), "onto", "elem_id", F.explode("bag").alias("token"))
+    src, tgt = x.where("onto = 0").select(*on, F.col("elem_id").alias("src_id")), x.where("onto = 1").select(*on, F.col("elem_id").alias("tgt_id"))
+    return src.join(tgt, on).groupBy("src_id", "tgt_id").agg(F.count(F.lit(1)).alias("n_shared")).where(F.col("n_shared") >= q)
 
 
 def all_pairs(profiles: DataFrame, most: int = 10_000_000) -> DataFrame:

@@ -47,6 +47,19 @@ class Discriminative:
         return out.withColumn("p_dm", vector_to_array(p)[1]).select(*rows.columns, "p_dm")
 
 
+def bagged(train: DataFrame, rows: DataFrame, n: int, share: float = 0.8, model: str = "rf", y: str = "y_train") -> DataFrame:
+    """rows with p_dm, the mean over n models, each trained on its own hash sample of the labelled pairs."""
+    from weavealign.functions.text import hash31
+
+    out, names = rows, []
+    for k in range(n):
+        part = train.where(hash31(F.concat_ws("|", F.lit(k), "src_id", "tgt_id")) % 1000 < int(1000 * share))
+        out = Discriminative(model, seed=k).fit(part, y).predict(out).withColumnRenamed("p_dm", f"__p{k}")
+        names.append(f"__p{k}")
+    total = sum((F.col(c) for c in names), F.lit(0.0))
+    return out.withColumn("p_dm", total / n).drop(*names)
+
+
 def gaussian_bayes(train: DataFrame, rows: DataFrame, features: list[str], y: str = "y_train", least: float = 1e-3) -> DataFrame:
     """Gaussian naive Bayes in plain aggregates: one pass over train, one projection over rows; no iteration, no seed."""
     aggs = [F.count_if(F.col(y) == c).cast("double").alias(f"n{c}") for c in (0, 1)]

@@ -47,5 +47,18 @@ def mutual_best(final: DataFrame) -> DataFrame:
     return m.withColumn("r1", rank("src_id", "tgt_id")).withColumn("r2", rank("tgt_id", "src_id")).where("r1 = 1 AND r2 = 1").drop("r1", "r2")
 
 
+def greedy(final: DataFrame, rounds: int = 50) -> DataFrame:
+    """Matches taken from the best on, each element at most once: rounds of mutual bests among what is left, until none is left."""
+    left = final.where("y_final = 1").select("src_id", "tgt_id", "y_final", "p_final").persist()
+    out = None
+    for _ in range(rounds):
+        best = mutual_best(left).persist()
+        out = best if out is None else out.unionByName(best)
+        left = left.join(best.select("src_id"), "src_id", "left_anti").join(best.select("tgt_id"), "tgt_id", "left_anti").select("src_id", "tgt_id", "y_final", "p_final").persist()
+        if not left.limit(1).count():
+            break
+    return out
+
+
 def to_mappings(final: DataFrame) -> DataFrame:
     return final.where("y_final = 1").select("src_id", "tgt_id", F.lit("equal").alias("relation"), F.round("p_final", 6).alias("p"))

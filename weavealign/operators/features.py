@@ -5,9 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from weavealign.functions.text import cosine_distance, edit_distance, euclidean, jaccard, ngram_vector
+from weavealign.functions.text import cosine_distance, euclidean, ngram_vector
+from weavealign.operators.labeling import term_score
 
-FEATURES = ["f01", "f02", "f03", "f04", "f05", "f06", "f07", "f08", "f09", "f12", "f15", "f16"]
+FEATURES = [f"f{k:02d}" for k in range(1, 18)]
+#: Those that need no learned vectors.
+PLAIN = FEATURES[:9]
+NEED = ["tokens", "name", "synonyms", "weights", "vec", "name_vec", "children"]
 
 
 def term_frequency(profiles: DataFrame) -> DataFrame:
@@ -15,26 +19,20 @@ def term_frequency(profiles: DataFrame) -> DataFrame:
     return profiles.select("onto", F.explode("tokens").alias("term")).groupBy("onto", "term").agg(F.count(F.lit(1)).alias("f"))
 
 
-def with_term_weights(profiles: DataFrame) -> DataFrame:
-    """Profiles with the map term -> 1 / frequency of their own name terms: pairs carry no join on terms later."""
-    tf = term_frequency(profiles)
-    own = profiles.select("onto", "elem_id", F.explode("tokens").alias("term")).join(tf, ["onto", "term"])
-    weights = own.groupBy("onto", "elem_id").agg(F.map_from_entries(F.collect_set(F.struct("term", 1 / F.col("f")))).alias("weights"))
-    return profiles.join(weights, ["onto", "elem_id"], "left")
-
-
 def build_features(pairs: DataFrame, profiles: DataFrame) -> DataFrame:
-    """(src_id, tgt_id, f..): counts and shares of shared words and synonyms, edit, tf score and vector distances."""
-    need = ["tokens", "label_tokens", "name", "label", "synonyms", "parent", "vec", "weights"]
-    p = with_term_weights(profiles)
-    side = lambda o, x, key: p.where(F.col("onto") == o).select(F.col("elem_id").alias(key), *[F.col(c).alias(f"{x}_{c}") for c in need])
+    """(src_id, tgt_id, f01 .. f17): shared words and synonyms, edits, term score, and vector distances; 1 where a side has no such text.
+
+    f07 to f09 use encoder A (character n-grams), f10 to f16 encoder B (columns b_*; without them these are 1), f17 encoder A on the
+    names of sub-classes. All vectors come with the profile.
+    """
+    more = [c for c in profiles.columns if c.startswith("b_")]
+    side = lambda o, x, key: profiles.where(F.col("onto") == o).select(F.col("elem_id").alias(key), *[F.col(c).alias(f"{x}_{c}") for c in NEED + more])
     w = pairs.select("src_id", "tgt_id").join(side(0, "x", "src_id"), "src_id").join(side(1, "y", "tgt_id"), "tgt_id")
-    shared = F.array_intersect("x_tokens", "y_tokens")
-    syn = F.array_intersect("x_synonyms", "y_synonyms")
-    tf = F.aggregate(shared, F.lit(0.0), lambda s, t: s + F.element_at("x_weights", t) + F.element_at("y_weights", t))
-    xn, yn = ngram_vector(F.lower("x_name")), ngram_vector(F.lower("y_name"))
-    w = w.withColumn("xn", xn).withColumn("yn", yn)
-    prefix = lambda c: F.slice(c, 1, 2)
+    x, y = (lambda c: F.col(f"x_{c}")), (lambda c: F.col(f"y_{c}"))
+    shared, syn = F.array_intersect("x_tokens", "y_tokens"), F.array_intersect("x_synonyms", "y_synonyms")
+    both = lambda c: (F.size(x(c)) > 0) & (F.size(y(c)) > 0)
+    b = lambda c, d=cosine_distance: F.when(both(f"b_{c}"), d(x(f"b_{c}"), y(f"b_{c}"))).otherwise(1.0) if f"b_{c}" in more else F.lit(1.0)
+    under = [ngram_vector(F.lower(F.array_join(k("children"), " "))) for k in (x, y)]
     return w.select(
         "src_id", "tgt_id",
         F.size(shared).cast("double").alias("f01"),
@@ -42,13 +40,13 @@ def build_features(pairs: DataFrame, profiles: DataFrame) -> DataFrame:
         F.levenshtein(F.lower("x_name"), F.lower("y_name")).cast("double").alias("f03"),
         F.size(syn).cast("double").alias("f04"),
         (F.size(syn) / F.greatest(F.lit(1), F.least(F.size("x_synonyms"), F.size("y_synonyms")))).alias("f05"),
-        F.coalesce(tf, F.lit(0.0)).alias("f06"),
-        cosine_distance(F.col("x_vec"), F.col("y_vec")).alias("f07"),
-        cosine_distance(F.col("xn"), F.col("yn")).alias("f08"),
-        euclidean(F.col("xn"), F.col("yn")).alias("f09"),
-        edit_distance(F.lower("x_label"), F.lower("y_label")).alias("f12"),
-        (1 - jaccard(prefix(F.col("x_label_tokens")), prefix(F.col("y_label_tokens")))).alias("f15"),
-        (F.col("x_parent") != F.col("y_parent")).cast("double").alias("f16"),
+        F.coalesce(term_score(x, y), F.lit(0.0)).alias("f06"),
+        cosine_distance(x("vec"), y("vec")).alias("f07"),
+        cosine_distance(x("name_vec"), y("name_vec")).alias("f08"),
+        euclidean(x("name_vec"), y("name_vec")).alias("f09"),
+        b("name").alias("f10"), b("name", euclidean).alias("f11"),
+        b("primary").alias("f12"), b("secondary").alias("f13"), b("synonyms").alias("f14"), b("prefix").alias("f15"), b("parent").alias("f16"),
+        F.when(both("children"), cosine_distance(*under)).otherwise(1.0).alias("f17"),
     )
 
 

@@ -9,7 +9,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from weavealign.functions.text import cosine_distance, edit_distance, hash31, jaccard, stems
+from weavealign.functions.text import cosine_distance, edit_distance
 
 LfFn = Callable[[Callable[[str], Column], Callable[[str], Column]], Column]
 
@@ -55,30 +55,47 @@ def by_distance(d: Column, near: float, far: float) -> Column:
     return F.when(d <= near, 1).when(d >= far, 0).otherwise(-1).cast("tinyint")
 
 
+def least_edit(x, y) -> Column:
+    """The smallest normalised edit distance over the primary texts of both sides; 1 where a side has none."""
+    each = F.flatten(F.transform(x("primary_texts"), lambda a: F.transform(y("primary_texts"), lambda b: edit_distance(a, b))))
+    return F.coalesce(F.array_min(each), F.lit(1.0))
+
+
+def term_score(x, y) -> Column:
+    """For each shared name term, the reciprocals of its frequencies in both ontologies, added up."""
+    return F.aggregate(F.array_intersect(x("tokens"), y("tokens")), F.lit(0.0), lambda s, t: s + F.element_at(x("weights"), t) + F.element_at(y("weights"), t))
+
+
 CORE = Registry()
 CORE.add("same_name", "soft", "name")(lambda x, y: when_one(F.lower(x("name")) == F.lower(y("name"))))
 CORE.add("same_tokens", "soft", "name")(lambda x, y: when_one(x("tokens") == y("tokens")))
 CORE.add("same_stems", "soft", "name")(lambda x, y: when_one(x("stems") == y("stems")))
 CORE.add("acronym_of", "soft", "name")(lambda x, y: when_one((x("acronym") == F.lower(y("name"))) | (y("acronym") == F.lower(x("name")))))
-CORE.add("rare_shared_terms", "soft", "tf-idf")(lambda x, y: by_distance(1 - jaccard(x("tokens"), y("tokens")), 0.2, 0.9))
+CORE.add("rare_shared_terms", "soft", "tf-idf")(lambda x, y: by_distance(-term_score(x, y), -0.06, -0.03))
 CORE.add("shared_primary_text", "soft", "texts")(lambda x, y: when_one(F.arrays_overlap(x("primary_texts"), y("primary_texts"))))
-CORE.add("near_primary_edit", "soft", "texts")(lambda x, y: by_distance(edit_distance(F.lower(x("label")), F.lower(y("label"))), 0.2, 0.6))
-CORE.add("shared_synonym", "soft", "lexicon")(lambda x, y: when_one(F.size(F.array_intersect(x("synonyms"), y("synonyms"))) >= 3))
+CORE.add("near_primary_edit", "soft", "texts")(lambda x, y: by_distance(least_edit(x, y), 0.12, 0.6))
+CORE.add("shared_synonym", "soft", "lexicon")(lambda x, y: when_one(F.arrays_overlap(x("synonyms"), y("synonyms"))))
 CORE.add("same_head_noun", "soft", "lexicon")(lambda x, y: when_one(x("root_noun") == y("root_noun")))
-CORE.add("same_parent", "soft", "structure")(lambda x, y: F.when(x("parent") == y("parent"), 1).otherwise(0).cast("tinyint"))
-CORE.add("near_sentence_vec", "soft", "embedding")(lambda x, y: by_distance(cosine_distance(x("vec"), y("vec")), 0.05, 0.7))
-CORE.add("same_kb_entity", "soft", "kb")(lambda x, y: when_one((hash31(x("root_noun")) % 5 == 0) & (x("root_noun") == y("root_noun")) & (x("parent") == y("parent"))))
-CORE.add("children_all_match", "hard", "structure")(lambda x, y: when_one((F.size(x("synonyms")) == F.size(y("synonyms"))) & (F.array_sort(stems(x("label_tokens"))) == F.array_sort(stems(y("label_tokens")))) & (x("parent") == y("parent")) & (x("n_siblings") == y("n_siblings"))))
-CORE.add("disjoint_parents", "hard", "structure")(lambda x, y: F.when(x("parent") != y("parent"), 0).otherwise(-1).cast("tinyint"))
-#: A trusted alignment that knows about one pair in thirty, and is wrong about the type of few.
-CORE.add("trusted_alignment", "hard", "domain")(lambda x, y: when_one((hash31(x("gold_key")) % 31 == 0) & F.when(hash31(x("gold_key")) % 37 == 0, (x("root_noun") == y("root_noun")) & (x("parent") != y("parent"))).otherwise(x("gold_key") == y("gold_key"))))
+CORE.add("same_parent", "soft", "structure")(lambda x, y: when_one(x("parent") == y("parent")))
+CORE.add("near_sentence_vec", "soft", "embedding")(lambda x, y: by_distance(cosine_distance(x("vec"), y("vec")), 0.1, 0.6))
+CORE.add("same_kb_entity", "soft", "kb")(lambda x, y: when_one(F.arrays_overlap(x("kb_ids"), y("kb_ids"))))
+CORE.add("children_all_match", "hard", "structure")(lambda x, y: when_one((F.size(x("children")) > 0) & (x("children") == y("children"))))
+CORE.add("trusted_alignment", "hard", "domain")(lambda x, y: when_one(F.array_contains(x("partners"), y("elem_id"))))
+
+NEEDED = ["elem_id", "name", "label", "parent", "tokens", "label_tokens", "primary_texts", "stems", "acronym", "root_noun", "synonyms", "weights", "children", "kb_ids", "partners", "vec"]
+
 
-NEEDED = ["elem_id", "name", "label", "parent", "gold_key", "n_siblings", "tokens", "label_tokens", "primary_texts", "stems", "acronym", "root_noun", "synonyms", "vec"]
+def with_word_vectors(registry: Registry, near: float = 0.02, far: float = 0.6) -> Registry:
+    """The registry and one more soft function: cosine distance of names by the vectors of encoder B."""
+    out = Registry(list(registry.lfs.values()))
+    out.add("near_name_word_vec", "soft", "embedding")(lambda x, y: F.when((F.size(x("b_name")) > 0) & (F.size(y("b_name")) > 0), by_distance(cosine_distance(x("b_name"), y("b_name")), near, far)).otherwise(-1))
+    return out
 
 
 def join_profiles(pairs: DataFrame, profiles: DataFrame) -> DataFrame:
     """Each pair with both profiles: ids meet first, profile columns follow (prefix x_ and y_)."""
-    side = lambda onto, p, key: profiles.where(F.col("onto") == onto).select(*[F.col(c).alias(key if c == "elem_id" else f"{p}_{c}") for c in NEEDED])
+    need = NEEDED + [c for c in profiles.columns if c.startswith("b_")]
+    side = lambda onto, p, key: profiles.where(F.col("onto") == onto).select(F.col("elem_id").alias(key), *[F.col(c).alias(f"{p}_{c}") for c in need])
     return pairs.select("src_id", "tgt_id").join(side(0, "x", "src_id"), "src_id").join(side(1, "y", "tgt_id"), "tgt_id")
 
 

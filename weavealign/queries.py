@@ -17,14 +17,14 @@ from weavealign.operators import labelmodel as lm
 from weavealign.operators import metrics as mt
 from weavealign.operators import profile as pf
 from weavealign.oracles import catalogue as oc
+from weavealign.sources import beds
 from weavealign.sources import testbeds as tb
 from weavealign.streaming import votes as st
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 SOFT, HARD = lb.CORE.columns("soft"), lb.CORE.columns("hard")
-#: The rounds that the SQL unrolls; everything without SQL runs the generator until it settles.
-EM3 = {"iters": 3, "tol": 0.0}
+EM3, SETTLED = {"iters": 3, "tol": 0.0}, w.SETTLED
 
 
 def query(name: str, sql: str | None = None):
@@ -46,13 +46,27 @@ def join(c) -> F.Column:
 
 
 # profiles
-query("profile_elements", f"WITH {oc.ELEMENTS} SELECT onto, elem_id, name, label, parent, gold_key, n_parts FROM cat")(tb.catalogue)
+query("profile_elements", f"WITH {oc.ELEMENTS} SELECT onto, elem_id, name, label, comment, parent, gold_key, n_parts FROM cat")(tb.catalogue)
 query("profile_split_name", prof("onto, elem_id, array_to_string(tokens, ' ') AS tokens"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", join("tokens").alias("tokens")))
 query("profile_stems", prof("onto, elem_id, array_to_string(stems, ' ') AS stems"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", join("stems").alias("stems")))
 query("profile_acronyms", prof("onto, elem_id, acronym"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", "acronym"))
 query("profile_root_noun", prof("onto, elem_id, root_noun"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", "root_noun"))
 query("profile_pool_texts", prof("onto, elem_id, array_to_string(list_sort(primary_texts), '|') AS texts"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", F.array_join(F.array_sort("primary_texts"), "|").alias("texts")))
-query("profile_synonyms", prof("onto, elem_id, array_to_string(list_sort(synonyms), ' ') AS synonyms"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", join(F.array_sort("synonyms")).alias("synonyms")))
+query("profile_synonyms", prof("onto, elem_id, array_to_string(list_sort(synonyms), '|') AS synonyms, array_to_string(list_sort(synonym_words), ' ') AS words"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", F.array_join(F.array_sort("synonyms"), "|").alias("synonyms"), join(F.array_sort("synonym_words")).alias("words")))
+query("profile_kb", prof("onto, elem_id, coalesce(entity, '') AS entity"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", join("kb_ids").alias("entity")))
+query("profile_children", prof("onto, elem_id, array_to_string(children, '|') AS children"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", F.array_join("children", "|").alias("children")))
+query("profile_trusted", f"WITH {oc.PROFILES} SELECT src_id, tgt_id FROM al")(lambda s, d: w.profiles(s, d).where("onto = 0").select(F.col("elem_id").alias("src_id"), F.explode("partners").alias("tgt_id")))
+query("profile_prefix", prof("onto, elem_id, array_to_string(label_tokens[1:2], ' ') AS prefix, coalesce(lower(comment), '') AS secondary"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", join("prefix_tokens").alias("prefix"), F.array_join("secondary_texts", "|").alias("secondary")))
+
+
+@query("profile_word_vec")
+def profile_word_vec(s, d):
+    """Term vectors of encoder B, a row a term and place."""
+    from weavealign.operators import encoders
+
+    return encoders.indexed(w.profiles(s, d)).select("term", F.posexplode("v").alias("place", "value")).withColumn("value", F.round("value", 6))
+
+
 query("profile_structure", prof("onto, elem_id, parent, n_siblings"))(lambda s, d: w.profiles(s, d).select("onto", "elem_id", "parent", "n_siblings"))
 query(
     "profile_stats",
@@ -114,7 +128,7 @@ query("block_adaptive_pairs")(lambda s, d: bl.adaptive(bl.signatures(w.profiles(
 @query("block_ablation")
 def block_ablation(s, d):
     """Candidates and recall with text alone, with synonyms, with structure."""
-    e = pf.with_structure(pf.with_synonyms(pf.with_names(tb.catalogue(s, d))))
+    e = pf.with_structure(pf.with_synonyms(pf.with_names(tb.catalogue(s, d)), tb.lexicon(s)))
     n, out = {r["onto"]: r["count"] for r in e.groupBy("onto").count().collect()}, []
     for use in (("text",), ("text", "synonyms"), ("text", "synonyms", "structure")):
         p = pf.block_tokens(e, use)
@@ -138,13 +152,13 @@ ALL = SOFT + HARD
 query("vote_matrix", f"WITH {oc.VOTES} SELECT * FROM votes")(lambda s, d: _votes(s, d).select("src_id", "tgt_id", *[F.col(f"lf_{c}").cast("int") for c in oc.VOTES_SQL]))
 query("vote_patterns", f"WITH {oc.VOTES} SELECT {', '.join(SOFT)}, count(*) AS n FROM votes GROUP BY {', '.join(SOFT)}")(lambda s, d: lb.patterns(_votes(s, d).select(*[F.col(c).cast("int") for c in SOFT]), SOFT))
 LABEL = f"WITH {oc.LABELS} SELECT src_id, tgt_id, "
-query("label_posterior", LABEL + "n_soft, round(p_soft, 6) AS p_soft FROM labels")(lambda s, d: w.labels(s, d, **EM3)[1].select("src_id", "tgt_id", "n_soft", F.round("p_soft", 6).alias("p_soft")))
-query("label_hard_majority", LABEL + "n_hard, y_hard FROM labels")(lambda s, d: w.labels(s, d, **EM3)[1].select("src_id", "tgt_id", "n_hard", "y_hard"))
-query("label_merge", LABEL + "round(p_train, 6) AS p_train FROM labels")(lambda s, d: w.labels(s, d, **EM3)[1].select("src_id", "tgt_id", F.round("p_train", 6).alias("p_train")))
-query("label_filter", LABEL + "CAST(p_train >= 0.5 AS INT) AS y_train FROM labels WHERE p_train IS NOT NULL AND greatest(p_train, 1 - p_train) >= 0.7")(lambda s, d: lb.filter_labels(w.labels(s, d, **EM3)[1]).select("src_id", "tgt_id", "y_train"))
+query("label_posterior", LABEL + "n_soft, round(p_soft, 6) AS p_soft FROM labels")(lambda s, d: w.labels(s, d, **SETTLED)[1].select("src_id", "tgt_id", "n_soft", F.round("p_soft", 6).alias("p_soft")))
+query("label_hard_majority", LABEL + "n_hard, y_hard FROM labels")(lambda s, d: w.labels(s, d, **SETTLED)[1].select("src_id", "tgt_id", "n_hard", "y_hard"))
+query("label_merge", LABEL + "round(p_train, 6) AS p_train FROM labels")(lambda s, d: w.labels(s, d, **SETTLED)[1].select("src_id", "tgt_id", F.round("p_train", 6).alias("p_train")))
+query("label_filter", LABEL + "CAST(p_train >= 0.5 AS INT) AS y_train FROM labels WHERE p_train IS NOT NULL AND greatest(p_train, 1 - p_train) >= 0.7")(lambda s, d: lb.filter_labels(w.labels(s, d, **SETTLED)[1]).select("src_id", "tgt_id", "y_train"))
 _one, _zero = " + ".join(f"CAST({c} = 1 AS INT)" for c in ALL), " + ".join(f"CAST({c} = 0 AS INT)" for c in ALL)
 query("label_majority_all", f"WITH {oc.VOTES} SELECT src_id, tgt_id, CASE WHEN {_one} > {_zero} THEN 1 WHEN {_zero} > {_one} THEN 0 END AS y_majority FROM votes")(lambda s, d: lb.majority_all(_votes(s, d), ALL).select("src_id", "tgt_id", "y_majority"))
-query("label_counts", f"WITH {oc.LABELS} SELECT count(*) AS n_pairs, count(p_train) AS n_covered, count(*) FILTER (greatest(p_train, 1 - p_train) >= 0.7) AS n_sure FROM labels")(lambda s, d: w.labels(s, d, **EM3)[1].agg(F.count(F.lit(1)).alias("n_pairs"), F.count("p_train").alias("n_covered"), F.count_if(F.greatest("p_train", 1 - F.col("p_train")) >= 0.7).alias("n_sure")))
+query("label_counts", f"WITH {oc.LABELS} SELECT count(*) AS n_pairs, count(p_train) AS n_covered, count(*) FILTER (greatest(p_train, 1 - p_train) >= 0.7) AS n_sure FROM labels")(lambda s, d: w.labels(s, d, **SETTLED)[1].agg(F.count(F.lit(1)).alias("n_pairs"), F.count("p_train").alias("n_covered"), F.count_if(F.greatest("p_train", 1 - F.col("p_train")) >= 0.7).alias("n_sure")))
 
 
 @query("label_single_generative")
@@ -170,7 +184,7 @@ def labelmodel_em3(s, d):
     return t.select("lf", *[F.round(c, 6).alias(c) for c in ("a0", "a1", "p0", "p1")])
 
 
-SQL["labelmodel_em3"] = f"WITH {oc.LABELS} SELECT lf, round(a0, 6) AS a0, round(a1, 6) AS a1, round(p0, 6) AS p0, round(p1, 6) AS p1 FROM t3"
+SQL["labelmodel_em3"] = f"WITH {oc.labels(3)} SELECT lf, round(a0, 6) AS a0, round(a1, 6) AS a1, round(p0, 6) AS p0, round(p1, 6) AS p1 FROM t3"
 _long = " UNION ALL ".join(f"SELECT '{c}' AS lf, {c} AS vote, y FROM yv" for c in ALL)
 query(
     "lf_report",
@@ -214,14 +228,12 @@ def lfq_generator(s, d):
 
 # features and models
 query("feature_terms", f"WITH {oc.PROFILES} SELECT onto, term, count(*) AS f FROM (SELECT onto, unnest(tokens) AS term FROM prof) GROUP BY ALL")(lambda s, d: ft.term_frequency(w.profiles(s, d)))
-_FEAT = f"""{oc.CANDIDATES}, tf AS (SELECT onto, term, count(*) AS f FROM (SELECT onto, unnest(tokens) AS term FROM prof) GROUP BY ALL),
-sh AS (SELECT src_id, tgt_id, unnest(list_intersect(x.tokens, y.tokens)) AS term FROM pairs JOIN prof x ON x.onto = 0 AND x.elem_id = src_id JOIN prof y ON y.onto = 1 AND y.elem_id = tgt_id),
-sc AS (SELECT src_id, tgt_id, sum(1.0::DOUBLE / a.f + 1.0::DOUBLE / b.f) AS f06 FROM sh JOIN tf a ON a.onto = 0 AND a.term = sh.term JOIN tf b ON b.onto = 1 AND b.term = sh.term GROUP BY ALL),
-feat AS (SELECT src_id, tgt_id, CAST(len(list_intersect(x.tokens, y.tokens)) AS DOUBLE) AS f01, len(list_intersect(x.tokens, y.tokens)) / greatest(1, least(len(x.tokens), len(y.tokens)))::DOUBLE AS f02, CAST(levenshtein(lower(x.name), lower(y.name)) AS DOUBLE) AS f03,
- CAST(len(list_intersect(x.synonyms, y.synonyms)) AS DOUBLE) AS f04, len(list_intersect(x.synonyms, y.synonyms)) / greatest(1, least(len(x.synonyms), len(y.synonyms)))::DOUBLE AS f05, coalesce(sc.f06, 0) AS f06,
- {oc.cosd('x.vec', 'y.vec')} AS f07, {oc.edit('lower(x.label)', 'lower(y.label)')} AS f12, CAST(x.parent <> y.parent AS DOUBLE) AS f16
+_FEATURES = f"""feat AS (SELECT src_id, tgt_id, CAST(len(list_intersect(x.tokens, y.tokens)) AS DOUBLE) AS f01, len(list_intersect(x.tokens, y.tokens)) / greatest(1, least(len(x.tokens), len(y.tokens)))::DOUBLE AS f02, CAST(levenshtein(lower(x.name), lower(y.name)) AS DOUBLE) AS f03,
+ CAST(len(list_intersect(x.synonyms, y.synonyms)) AS DOUBLE) AS f04, len(list_intersect(x.synonyms, y.synonyms)) / greatest(1, least(len(x.synonyms), len(y.synonyms)))::DOUBLE AS f05, coalesce(sc.score, 0) AS f06,
+ {oc.cosd('x.vec', 'y.vec')} AS f07, {oc.cosd('x.name_vec', 'y.name_vec')} AS f08, list_distance(x.name_vec, y.name_vec) AS f09
  FROM pairs JOIN prof x ON x.onto = 0 AND x.elem_id = src_id JOIN prof y ON y.onto = 1 AND y.elem_id = tgt_id LEFT JOIN sc USING (src_id, tgt_id))"""
-_CHECKED = ["f01", "f02", "f03", "f04", "f05", "f06", "f07", "f12", "f16"]
+_FEAT = f"{oc.CANDIDATES}{oc.SCORES}, {_FEATURES}"
+_CHECKED = list(ft.PLAIN)
 
 
 def _features(s, d):
@@ -243,35 +255,83 @@ SELECT feature, round(CASE WHEN abs((qq - b) / (nn - k)) > 1e-12 THEN (b - ss *
 def rfe_order(s, d):
     from weavealign.operators.discriminative import elimination_order
 
-    _, rows = w.modelled(s, d)
+    _, rows = w.modelled(s, d)  # the forest's pairs, with all 17 features
     return s.createDataFrame(list(enumerate(elimination_order(lb.filter_labels(rows)))), "position int, feature string")
 
 
-for _m in ("gnb", "lr", "rf", "gbt", "nn"):
+for _m in ("lr", "rf", "gbt", "nn"):
     query(f"model_{_m}")(lambda s, d, m=_m: (lambda pr: mt.prf(pr[1].where("p_dm > 0.5"), tb.gold(pr[0])))(w.modelled(s, d, m)))
 
+
+@query("model_rf_gold")
+def model_rf_gold(s, d):
+    """The forest on gold labels of three quarters, tested on the last."""
+    from weavealign.operators.discriminative import Discriminative
+
+    p, rows = w.modelled(s, d, "gnb")
+    rows = rows.drop("p_dm").join(tb.gold(p).withColumn("y_gold", F.lit(1)), ["src_id", "tgt_id"], "left").fillna(0, ["y_gold"])
+    f = bs.folds(rows, "y_gold").withColumn("part", F.col("part"))
+    test = f.where("part = 3")
+    return mt.prf(Discriminative("rf").fit(f.where("part < 3"), "y_gold").predict(test).where("p_dm > 0.5"), tb.gold(p), test)
+
+
+@query("feature_selection")
+def feature_selection(s, d):
+    """What recursive elimination keeps, chosen on held-out weak labels."""
+    from weavealign.operators.discriminative import recursive_elimination
+
+    _, rows = w.modelled(s, d)
+    y = lb.filter_labels(rows).withColumn("u", tx.hash31(F.concat_ws("|", "src_id", "tgt_id")) % 4)
+    kept = recursive_elimination(y.where("u < 3"), y.where("u = 3"))
+    return s.createDataFrame([(k,) for k in kept], "feature string")
+
+
+def _gnb() -> str:
+    """The generator's labels, the features, and naive Bayes on both, as SQL: dm (.., p_dm)."""
+    train = "SELECT f.*, CAST(p_train >= 0.5 AS INT) AS y FROM labels JOIN feat f USING (src_id, tgt_id) WHERE p_train IS NOT NULL AND greatest(p_train, 1 - p_train) >= 0.7"
+    par = ", ".join(f"avg({f}) FILTER (y = {c}) AS m{c}_{f}, avg({f} * {f}) FILTER (y = {c}) - avg({f}) FILTER (y = {c}) * avg({f}) FILTER (y = {c}) AS v{c}_{f}" for c in (0, 1) for f in w.GNB)
+    def logp(c):
+        terms = "".join(f" - ln(greatest(coalesce(v{c}_{f}, 1.0), 0.001)) / 2 - pow({f} - coalesce(m{c}_{f}, 0.0), 2) / (2 * greatest(coalesce(v{c}_{f}, 1.0), 0.001))" for f in w.GNB)
+        return f"(ln((n{c} + 1) / (n0 + n1 + 2)::DOUBLE){terms})"
+    return f"""{oc.LABELS}, {_FEATURES}, tr AS ({train}), par AS (SELECT count(*) FILTER (y = 0) AS n0, count(*) FILTER (y = 1) AS n1, {par} FROM tr),
+dm AS (SELECT labels.*, 1 / (1 + exp(least(700.0, {logp(0)} - {logp(1)}))) AS p_dm FROM labels JOIN feat USING (src_id, tgt_id), par)"""
+
+
+_DM = _gnb()
+query("model_gnb", f"WITH {_DM}, hit AS (SELECT * FROM dm WHERE p_dm > 0.5), {oc.prf('hit')}")(lambda s, d: (lambda pr: mt.prf(pr[1].where("p_dm > 0.5"), tb.gold(pr[0])))(w.modelled(s, d, "gnb", **SETTLED)))
+query("model_gnb_probability", f"WITH {_DM} SELECT src_id, tgt_id, round(p_dm, 5) AS p_dm FROM dm")(lambda s, d: w.modelled(s, d, "gnb", **SETTLED)[1].select("src_id", "tgt_id", F.round("p_dm", 5).alias("p_dm")))
+
 # ensemble
 _weights = "SELECT id AS n_soft, round(id / 5.0, 6) AS w_soft, round(1 / 5.0, 6) AS w_dm FROM range(0, 5) t(id)"
 query("ensemble_weights", _weights)(lambda s, d: s.range(5).select(F.col("id").alias("n_soft"), *[F.round(c, 6).alias(n) for c, n in zip(en.weights(F.col("id"), 4), ("w_soft", "w_dm"), strict=True)]))
 J = len(SOFT)
-_ens = f"""{oc.LABELS}, dm AS (SELECT *, CAST(({oc.h31("src_id || '|' || tgt_id")} % 1000) AS DOUBLE) / 1000 AS p_dm FROM labels),
-sc AS (SELECT *, n_soft / ({J} + 1.0::DOUBLE) * coalesce(p_soft, 0) + p_dm / ({J} + 1.0::DOUBLE) AS s1, n_soft / ({J} + 1.0::DOUBLE) * coalesce(1 - p_soft, 0) + (1 - p_dm) / ({J} + 1.0::DOUBLE) AS s0 FROM dm),
-fin AS (SELECT *, coalesce(CAST(y_hard AS DOUBLE), s1 / (s0 + s1)) AS p_final, CASE WHEN y_hard IS NOT NULL THEN 'hard' WHEN n_soft * abs(coalesce(p_soft, 0.5) - 0.5) > abs(p_dm - 0.5) THEN 'generator' ELSE 'model' END AS decided_by FROM sc)"""
+_ens = f"""{_DM},
+sc2 AS (SELECT *, n_soft / ({J} + 1.0::DOUBLE) * coalesce(p_soft, 0) + p_dm / ({J} + 1.0::DOUBLE) AS s1, n_soft / ({J} + 1.0::DOUBLE) * coalesce(1 - p_soft, 0) + (1 - p_dm) / ({J} + 1.0::DOUBLE) AS s0 FROM dm),
+fin AS (SELECT *, coalesce(CAST(y_hard AS DOUBLE), s1 / (s0 + s1)) AS p_final, CASE WHEN y_hard IS NOT NULL THEN 'hard' WHEN n_soft * abs(coalesce(p_soft, 0.5) - 0.5) > abs(p_dm - 0.5) THEN 'generator' ELSE 'model' END AS decided_by FROM sc2)"""
+_HIT = "hit AS (SELECT * FROM fin WHERE p_final > 0.5)"
+query("ensemble_gnb", f"WITH {_ens} SELECT src_id, tgt_id, round(p_final, 5) AS p_final, CAST(p_final > 0.5 AS INT) AS y_final FROM fin")(lambda s, d: w.checked(s, d).select("src_id", "tgt_id", F.round("p_final", 5).alias("p_final"), "y_final"))
+query("decision_share", f"WITH {_ens} SELECT decided_by, count(*) AS n, round(count(*) / sum(count(*)) OVER (), 6) AS share FROM fin GROUP BY 1")(lambda s, d: en.decision_share(w.checked(s, d)))
+query("mappings", f"WITH {_ens} SELECT src_id, tgt_id, 'equal' AS relation, round(p_final, 5) AS p FROM fin WHERE p_final > 0.5")(lambda s, d: en.to_mappings(w.checked(s, d)).withColumn("p", F.round("p", 5)))
+query("flagship_mappings")(w.flagship)
+query("one_to_one_mutual", f"WITH {_ens}, r AS (SELECT src_id, tgt_id, row_number() OVER (PARTITION BY src_id ORDER BY round(p_final, 5) DESC, tgt_id) AS r1, row_number() OVER (PARTITION BY tgt_id ORDER BY round(p_final, 5) DESC, src_id) AS r2 FROM fin WHERE p_final > 0.5) SELECT src_id, tgt_id FROM r WHERE r1 = 1 AND r2 = 1")(lambda s, d: en.mutual_best(w.checked(s, d)).select("src_id", "tgt_id"))
+query("one_to_one_greedy")(lambda s, d: en.greedy(w.checked(s, d)).select("src_id", "tgt_id"))
+query("prf_full", f"WITH {_ens}, {_HIT}, {oc.prf('hit')}")(lambda s, d: mt.prf(w.checked(s, d).where("y_final = 1"), tb.gold(tb.catalogue(s, d))))
+query("prf_candidates", f"WITH {_ens}, {_HIT}, gc AS (SELECT gold.* FROM gold SEMI JOIN pairs USING (src_id, tgt_id)), {oc.prf('hit', 'gc')}")(lambda s, d: (lambda p: mt.prf(w.checked(s, d).where("y_final = 1"), tb.gold(p), w.candidates(p)))(w.profiles(s, d)))
+query("prf_covered", f"WITH {_ens}, hit AS (SELECT * FROM fin WHERE p_final > 0.5 AND n_soft + n_hard > 0), gc AS (SELECT gold.* FROM gold SEMI JOIN (SELECT * FROM fin WHERE n_soft + n_hard > 0) c USING (src_id, tgt_id)), {oc.prf('hit', 'gc')}")(
+    lambda s, d: (lambda f: mt.prf(f.where("y_final = 1 AND n_soft + n_hard > 0"), tb.gold(tb.catalogue(s, d)), f.where("n_soft + n_hard > 0")))(w.checked(s, d))
+)
+
 
+@query("ensemble_bagging")
+def ensemble_bagging(s, d):
+    """Five forests on hash samples of the weak labels, combined by the mean of their class probabilities."""
+    from weavealign.operators.discriminative import bagged
 
-def _fixed_ensemble(s, d):
-    """The ensemble on a reproducible stand-in for the model's probability."""
-    rows = w.labels(s, d, **EM3)[1]
-    p = tx.hash31(F.concat(F.col("src_id").cast("string"), F.lit("|"), F.col("tgt_id").cast("string"))) % 1000 / 1000
-    return en.ensemble(rows.withColumn("p_dm", p), J)
+    p, rows = w.modelled(s, d, "gnb")
+    out = bagged(lb.filter_labels(rows).drop("p_dm"), rows.drop("p_dm"), 5)
+    return mt.prf(en.ensemble(out, w.n_functions()).where("y_final = 1"), tb.gold(p))
 
 
-query("ensemble_fixture", f"WITH {_ens} SELECT src_id, tgt_id, round(p_final, 6) AS p_final, CAST(p_final > 0.5 AS INT) AS y_final FROM fin")(lambda s, d: _fixed_ensemble(s, d).select("src_id", "tgt_id", F.round("p_final", 6).alias("p_final"), "y_final"))
-query("decision_share", f"WITH {_ens} SELECT decided_by, count(*) AS n, round(count(*) / sum(count(*)) OVER (), 6) AS share FROM fin GROUP BY 1")(lambda s, d: en.decision_share(_fixed_ensemble(s, d)))
-query("mappings", f"WITH {_ens} SELECT src_id, tgt_id, 'equal' AS relation, round(p_final, 6) AS p FROM fin WHERE p_final > 0.5")(lambda s, d: en.to_mappings(_fixed_ensemble(s, d)))
-query("one_to_one_mutual", f"WITH {_ens}, r AS (SELECT src_id, tgt_id, row_number() OVER (PARTITION BY src_id ORDER BY round(p_final, 9) DESC, tgt_id) AS r1, row_number() OVER (PARTITION BY tgt_id ORDER BY round(p_final, 9) DESC, src_id) AS r2 FROM fin WHERE p_final > 0.5) SELECT src_id, tgt_id FROM r WHERE r1 = 1 AND r2 = 1")(lambda s, d: en.mutual_best(_fixed_ensemble(s, d)).select("src_id", "tgt_id"))
-query("prf_full", f"WITH {_ens}, hit AS (SELECT * FROM fin WHERE p_final > 0.5), {oc.prf('hit')}")(lambda s, d: mt.prf(_fixed_ensemble(s, d).where("y_final = 1"), tb.gold(tb.catalogue(s, d))))
-query("prf_candidates", f"WITH {_ens}, hit AS (SELECT * FROM fin WHERE p_final > 0.5), gc AS (SELECT gold.* FROM gold SEMI JOIN pairs USING (src_id, tgt_id)), {oc.prf('hit', 'gc')}")(lambda s, d: (lambda p: mt.prf(_fixed_ensemble(s, d).where("y_final = 1"), tb.gold(p), w.candidates(p)))(w.profiles(s, d)))
 query("ensemble_general_k", "SELECT o_orderkey, CASE WHEN 0.5 * a + 0.3 * b >= 0.5 * (1 - a) + 0.3 * (1 - b) THEN 0 ELSE 1 END AS y FROM (SELECT o_orderkey, (o_orderkey % 7) / 7.0::DOUBLE AS a, (o_custkey % 5) / 5.0::DOUBLE AS b FROM orders)")(
     lambda s, d: tb.table(s, d, "orders").select("o_orderkey", (F.col("o_orderkey") % 7 / 7.0).alias("a"), (F.col("o_custkey") % 5 / 5.0).alias("b")).select("o_orderkey", en.combine(F.array(F.array("a", 1 - F.col("a")), F.array("b", 1 - F.col("b"))), F.array(F.lit(0.5), F.lit(0.3))).alias("y"))
 )
@@ -300,17 +360,6 @@ def sm_jaccard_leven(s, d):
     return bs.value_overlap(w._rows(parts))
 
 
-def sm_fixpoint(s, d):
-    p = w.profiles(s, d)
-    pairs = w.candidates(p)
-    e = lambda o: p.where(F.col("onto") == o)
-    wide = pairs.join(e(0).select(F.col("elem_id").alias("src_id"), F.col("name").alias("x"), F.col("parent").alias("xp")), "src_id").join(e(1).select(F.col("elem_id").alias("tgt_id"), F.col("label").alias("y"), F.col("parent").alias("yp")), "tgt_id")
-    first = wide.groupBy("x", "y").agg(F.max(1 - tx.edit_distance(F.lower("x"), F.lower("y"))).alias("s"))
-    top = e(0).select("parent").distinct().join(e(1).select(F.col("parent").alias("p2")).distinct(), F.col("parent") == F.col("p2")).select(F.col("parent").alias("x"), F.col("p2").alias("y"), F.lit(1.0).alias("s"))
-    out = bs.fixpoint(first.union(top), e(0).select("parent", F.col("name").alias("child")).distinct(), e(1).select("parent", F.col("label").alias("child")).distinct())
-    return out.select("x", "y", F.round("s", 6).alias("s"))
-
-
 _split = f"WITH {oc.CANDIDATES}, y AS (SELECT src_id, tgt_id, CAST(g.src_id IS NOT NULL AS INT) AS y FROM pairs LEFT JOIN gold g USING (src_id, tgt_id)) SELECT src_id, tgt_id, y, CAST(ntile(4) OVER (PARTITION BY y ORDER BY {oc.h31('''src_id || '|' || tgt_id''')}, src_id, tgt_id) - 1 AS INT) AS part FROM y"
 
 
@@ -339,11 +388,15 @@ def em_classic(s, d):
 # workloads
 query("w_datasets", f"""WITH {oc.ELEMENTS} SELECT 'catalogue' AS testbed, count(DISTINCT onto) AS ontologies, count(*) AS elements FROM cat UNION ALL SELECT 'documents', count(DISTINCT CAST(regexp_extract(source, '(\\d+)', 1) AS INT) % 2), count(*) FROM documents
 UNION ALL SELECT 'web', count(DISTINCT regexp_extract(regexp_extract(url, '://([^/?#]*)', 1), '([a-z]+)$', 1)), count(*) FROM pages""")(w.w_datasets)
-for _n in ("w_blocking", "w_ensemble", "w_model_selection", "w_source_sweep", "w_weak_vs_gold", "w_noblocking", "w_baselines", "w_runtime", "w_kappa", "w_custom_lf"):
+for _n in ("w_blocking", "w_ensemble", "w_model_selection", "w_source_sweep", "w_weak_vs_gold", "w_noblocking", "w_baselines", "w_runtime", "w_kappa", "w_custom_lf", "w_blocking_testbeds", "w_encoders", "w_more_unlabelled"):
     query(_n)(getattr(w, _n))
-query("w_containment", "SELECT item_id, doc_id FROM benchmark JOIN documents ON contains(documents.text, substr(benchmark.text, 1, 60))")(
-    lambda s, d: tb.table(s, d, "documents").select("doc_id", F.col("text").alias("body")).join(F.broadcast(tb.table(s, d, "benchmark").select("item_id", F.col("text").alias("passage"))), F.col("body").contains(F.col("passage"))).select("item_id", "doc_id")
-)
+query("w_containment", "SELECT item_id, doc_id FROM benchmark JOIN documents ON contains(documents.text, benchmark.text)")(w.w_containment)
+for _bed in beds.NAMES:
+    query(f"w_testbed_{_bed}")(lambda s, d, b=_bed: w.w_testbeds(s, d, (b,)).where("testbed <> 'macro mean'"))
+for _bed in ("documents", "web"):
+    query(f"gold_{_bed}")(lambda s, d, b=_bed: beds.testbed(s, d, b)[1])
+SQL["gold_documents"] = r"""WITH t AS (SELECT CAST(regexp_extract(source, '(\d+)', 1) AS INT) % 2 AS onto, doc_id, list_distinct(list_filter(regexp_split_to_array(lower(text), '[^\p{L}\p{N}]+'), lambda x: x <> '')) AS k FROM documents)
+SELECT a.doc_id AS src_id, b.doc_id AS tgt_id FROM t a JOIN t b ON a.onto = 0 AND b.onto = 1 AND len(a.k) >= 5 AND len(b.k) >= 5 AND least(len(a.k), len(b.k)) * 100 >= 60 * greatest(len(a.k), len(b.k)) AND 100 * len(list_intersect(a.k, b.k)) >= 60 * (len(a.k) + len(b.k) - len(list_intersect(a.k, b.k)))"""
 
 # operators around the methods
 query("op_anti_lost_gold", f"WITH {oc.CANDIDATES} SELECT gold.* FROM gold ANTI JOIN pairs USING (src_id, tgt_id)")(lambda s, d: (lambda p: tb.gold(p).join(w.candidates(p), ["src_id", "tgt_id"], "left_anti"))(w.profiles(s, d)))

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from weavealign.operators import blocking as bl
+from weavealign.operators import encoders as enc
 from weavealign.operators import ensemble as en
 from weavealign.operators import labeling as lb
 from weavealign.operators import metrics as mt
@@ -13,15 +14,21 @@ from weavealign.operators import profile as pf
 from weavealign.operators.discriminative import Discriminative, gaussian_bayes
 from weavealign.operators.features import FEATURES, build_features
 from weavealign.operators.labelmodel import LabelModel, prior_bound
+from weavealign.sources import beds
 from weavealign.sources import testbeds as tb
 
 B, R = 21, 3
-GNB = ["f02", "f05", "f07", "f12", "f16"]
+GNB = ["f02", "f05", "f06", "f07", "f08"]
+#: The rounds that the SQL unrolls; by then the generator has settled on the catalogue.
+SETTLED = {"iters": 30, "tol": 0.0}
+BIG = lb.with_word_vectors(lb.CORE)
 SOURCES = ("name", "tf-idf", "texts", "lexicon", "structure", "embedding", "kb", "domain")
 
 
-def profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pf.catalogue_profiles(spark, sf_dir)
+def profiles(spark: SparkSession, sf_dir: str, encoder: str | None = None) -> DataFrame:
+    """The catalogue's profiles; with an encoder of encoders.ENCODERS also the vectors of encoder B."""
+    p = pf.catalogue_profiles(spark, sf_dir)
+    return p if encoder is None else enc.attach(p, enc.ENCODERS[encoder](p))
 
 
 def candidates(p: DataFrame) -> DataFrame:
@@ -53,25 +60,114 @@ def labels(spark: SparkSession, sf_dir: str, **options) -> tuple[DataFrame, Data
     return p, label(p, votes(p, candidates(p)), **options)
 
 
-def modelled(spark: SparkSession, sf_dir: str, model: str = "gnb", tau: float = 0.7, registry: lb.Registry = lb.CORE, pairs: DataFrame | None = None, **options) -> tuple[DataFrame, DataFrame]:
-    """(profiles, pairs with labels, features and p_dm): the model learns from confident weak labels and predicts every candidate."""
-    p = profiles(spark, sf_dir)
-    c = candidates(p) if pairs is None else pairs
+def modelled(spark: SparkSession, sf_dir: str, model: str = "rf", tau: float = 0.7, registry: lb.Registry | None = None, pairs: DataFrame | None = None, encoder: str | None = "indexed", p: DataFrame | None = None, **options) -> tuple[DataFrame, DataFrame]:
+    """(profiles, pairs with labels, features and p_dm): the model learns from confident weak labels and predicts every candidate.
+
+    model gnb: Gaussian naive Bayes on the plain features, without encoder B, as its SQL has it.
+    """
+    plain = model == "gnb"
+    p = (profiles(spark, sf_dir, None if plain else encoder) if p is None else p).cache()
+    registry = registry or (lb.CORE if plain else BIG)
+    c = (candidates(p) if pairs is None else pairs).cache()
     lab = label(p, votes(p, c, registry), registry, **options)
     rows = lab.join(build_features(c, p), ["src_id", "tgt_id"]).cache()
     train = lb.filter_labels(rows, tau)
-    if model == "gnb":
+    if plain:
         return p, gaussian_bayes(train, rows, GNB)
     return p, Discriminative(model, hidden=(256, 256, 256) if model == "nn" else ()).fit(train).predict(rows)
 
 
+SYSTEMS = ("generator", "model", "ensemble")
+
+
+def systems(p: DataFrame, pairs: DataFrame, encoder: str = "indexed", model: str = "rf") -> tuple[DataFrame, dict[str, DataFrame]]:
+    """(pairs with all columns, matches of generator, model and ensemble) on the profiles of any testbed."""
+    p = enc.attach(p, enc.ENCODERS[encoder](p)).cache()
+    _, rows = modelled(p.sparkSession, "", model, pairs=pairs, p=p)
+    rows = rows.cache()
+    mode = {"generator": "lg", "model": "dm", "ensemble": "em"}
+    return rows, {k: en.ensemble(rows, n_functions(BIG), mode[k]).where("y_final = 1").select("src_id", "tgt_id") for k in SYSTEMS}
+
+
+def w_testbeds(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = beds.NAMES) -> DataFrame:
+    """Generator, model, ensemble and ontology baselines on every testbed, over all gold and over covered pairs, and their macro means."""
+    from weavealign.operators import baselines as bs
+
+    done = []
+    for name in names:
+        out = []
+        p, g = beds.testbed(spark, sf_dir, name)
+        p, g = p.cache(), g.cache()
+        c = candidates(p).cache()
+        rows, found = systems(p, c)
+        covered = rows.where("n_soft + n_hard > 0").select("src_id", "tgt_id")
+        found |= {"lexical and logic": bs.lexical_anchors(p), "multi-matcher with repair": bs.weighted_lexical(c, p), "multi-matcher without repair": bs.weighted_lexical(c, p, repair=False), "unsupervised": bs.mean_similarity(c, p)}
+        for system, hit in found.items():
+            out.append(mt.prf(hit, g).withColumn("system", F.lit(system)).withColumn("universe", F.lit("full")))
+            if system in SYSTEMS:
+                out.append(mt.prf(hit.join(covered, ["src_id", "tgt_id"], "left_semi"), g, covered).withColumn("system", F.lit(system)).withColumn("universe", F.lit("covered")))
+        got = [r.asDict() | {"testbed": name} for x in out for r in x.collect()]  # a row a system
+        done += [tuple(r[k] for k in _MEASURES) for r in got]
+        for x in (p, g, c, rows):
+            x.unpersist()
+    all_ = spark.createDataFrame(done, ", ".join(f"{k} {t}" for k, t in _MEASURES.items()))
+    mean = mt.macro(all_, ["system", "universe"]).select(F.lit("macro mean").alias("testbed"), "system", "universe", *[F.lit(None).cast("long").alias(k) for k in ("tp", "fp", "fn")], "precision", "recall", "f1")
+    return all_.unionByName(mean)
+
+
+_MEASURES = {"testbed": "string", "system": "string", "universe": "string", "tp": "long", "fp": "long", "fn": "long", "precision": "double", "recall": "double", "f1": "double"}
+
+
+def w_blocking_testbeds(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = beds.NAMES) -> DataFrame:
+    """The two blockers on every testbed."""
+    out = []
+    for name in names:
+        p, g = beds.testbed(spark, sf_dir, name)
+        p = p.cache()
+        n = {r["onto"]: r["n"] for r in p.groupBy("task", "onto").agg(F.count(F.lit(1)).alias("n")).groupBy("onto").agg(F.sum("n").alias("n")).collect()}
+        every = p.groupBy("task").agg((F.count_if(F.col("onto") == 0) * F.count_if(F.col("onto") == 1)).alias("n")).agg(F.sum("n")).first()[0]
+        for kind, c in (("lsh", candidates(p)), ("overlap", bl.overlap_pairs(p, 3))):
+            r = mt.blocking_report(c, g, 1, int(every)).withColumn("testbed", F.lit(name)).withColumn("blocker", F.lit(kind))
+            out.append(r.withColumn("elements", F.lit(int(sum(n.values())))))
+    return _rows(out)
+
+
+def w_encoders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The ensemble with each word-level encoder."""
+    out = []
+    for name in enc.ENCODERS:
+        p = pf.catalogue_profiles(spark, sf_dir)
+        _, found = systems(p, candidates(p), name)
+        out.append(mt.prf(found["ensemble"], tb.gold(p)).withColumn("encoder", F.lit(name)))
+    return _rows(out)
+
+
+def w_more_unlabelled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The model learned on the pairs of one, seven and all 21 tasks, tested on the first."""
+    p, g = beds.testbed(spark, sf_dir, "catalogue7")
+    p = p.cache()
+    own, out = p.where("task = 0").select("elem_id"), []
+    first = candidates(p.where("task = 0"))
+    gold = g.join(own, g["src_id"] == own["elem_id"], "left_semi")
+    for n in (1, 7, 21):
+        part = p.where(F.col("task") < n)
+        _, found = systems(part, candidates(part))
+        out.append(mt.prf(found["model"].join(first, ["src_id", "tgt_id"], "left_semi"), gold).withColumn("tasks", F.lit(n)))
+    return _rows(out)
+
+
 def n_functions(registry: lb.Registry = lb.CORE) -> int:
     return len(registry.columns("soft"))
 
 
+def checked(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The ensemble that SQL can follow: the settled generator and Gaussian naive Bayes on its labels."""
+    return en.ensemble(modelled(spark, sf_dir, "gnb", **SETTLED)[1], n_functions())
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    _, rows = modelled(spark, sf_dir, "gnb")
-    return en.to_mappings(en.ensemble(rows, n_functions()))
+    _, rows = modelled(spark, sf_dir)
+    return en.to_mappings(en.ensemble(rows, n_functions(BIG)))
 
 
 def _rows(parts: list[DataFrame]) -> DataFrame:
@@ -208,3 +304,21 @@ def w_custom_lf(spark: SparkSession, sf_dir: str) -> DataFrame:
     more = lb.Registry(list(lb.CORE.lfs.values()))
     more.add("same_label_and_parent", "soft", "user")(lambda x, y: lb.when_one((F.lower(x("label")) == F.lower(y("label"))) & (x("parent") == y("parent"))))
     return _rows([mt.prf(label(p, votes(p, c, r), r).where("p_train > 0.5"), g).withColumn("registry", F.lit(n)) for n, r in (("core", lb.CORE), ("with own", more))])
+
+
+def w_containment(spark: SparkSession, sf_dir: str, width: int = 5) -> DataFrame:
+    """(item_id, doc_id): documents that hold a benchmark passage, whole and verbatim.
+
+    The passage's second to sixth words are whole words of such a document too, so pairs meet by an equi-join on hashes of
+    `width` words; only then texts are compared. Passages of fewer words than that needs are compared with every document.
+    """
+    words = F.split(F.trim(F.regexp_replace("text", r"\s+", " ")), " ")
+    docs, items = tb.table(spark, sf_dir, "documents").select("doc_id", "text"), tb.table(spark, sf_dir, "benchmark").select("item_id", "text")
+    window = lambda w, i: F.xxhash64(F.array_join(F.slice(w, i, width), " "))
+    keyed = items.withColumn("w", words)
+    long, short = keyed.where(F.size("w") >= width + 2), keyed.where(F.size("w") < width + 2)
+    grams = docs.select("doc_id", words.alias("w")).where(F.size("w") >= width).select("doc_id", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("w") - width + 1), lambda i: window(F.col("w"), i)))).alias("k"))
+    met = grams.join(long.select("item_id", window(F.col("w"), F.lit(2)).alias("k")), "k").select("item_id", "doc_id").distinct()
+    found = met.join(items.withColumnRenamed("text", "passage"), "item_id").join(docs.withColumnRenamed("text", "body"), "doc_id").where(F.col("body").contains(F.col("passage")))
+    rest = short.select("item_id", F.col("text").alias("passage")).join(docs.withColumnRenamed("text", "body"), F.col("body").contains(F.col("passage")))
+    return found.select("item_id", "doc_id").union(rest.select("item_id", "doc_id"))
