@@ -46,15 +46,20 @@ def jaccard(a: Column, b: Column) -> Column:
     return F.size(F.array_intersect(a, b)) / F.greatest(F.lit(1), F.size(F.array_union(a, b)))
 
 
+def once(c: Column, use) -> Column:
+    """use(c), with c bound to a variable, so that it is evaluated once however often use refers to it."""
+    return F.transform(F.array(c), use)[0]
+
+
 def token_hashes(tokens: Column) -> Column:
     return F.transform(tokens, hash31)
 
 
 def minhash(tokens: Column, k: int) -> Column:
     """K minima of (a * x + b) mod PRIME over the token hashes; null for an empty set. No shuffle: one row, one signature."""
-    x = token_hashes(tokens)
-    one = lambda i: F.array_min(F.transform(x, lambda t: (t * ((i + 1) * 48_271 % PRIME) + (i + 1) * 69_621) % PRIME))
-    return F.when(F.size(tokens) > 0, F.transform(F.sequence(F.lit(0).cast("long"), F.lit(k - 1).cast("long")), one))
+    one = lambda x: lambda i: F.array_min(F.transform(x, lambda t: (t * ((i + 1) * 48_271 % PRIME) + (i + 1) * 69_621) % PRIME))
+    every = F.sequence(F.lit(0).cast("long"), F.lit(k - 1).cast("long"))
+    return F.when(F.size(tokens) > 0, once(token_hashes(tokens), lambda x: F.transform(every, one(x))))
 
 
 def jaccard_estimate(a: Column, b: Column) -> Column:
@@ -73,11 +78,10 @@ def shingles(tokens: Column, w: int) -> Column:
 
 
 def ngram_vector(c: Column, dim: int = 32) -> Column:
-    """Hashed counts of character 3-grams, length one (zero for shorter texts)."""
+    """Hashed counts of character 3-grams, all zero for shorter texts."""
     n = F.length(c)
     grams = F.when(n >= 3, F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), n - 2)), lambda i: hash31(F.substring(c, i, F.lit(3))) % dim)).otherwise(F.array().cast("array<bigint>"))
-    raw = F.transform(F.sequence(F.lit(0), F.lit(dim - 1)), lambda d: F.size(F.filter(grams, lambda g: g == d)).cast("double"))
-    return raw
+    return once(grams, lambda x: F.transform(F.sequence(F.lit(0), F.lit(dim - 1)), lambda d: F.size(F.filter(x, lambda g: g == d)).cast("double")))
 
 
 def dot(a: Column, b: Column) -> Column:

@@ -60,5 +60,5 @@ def greedy(final: DataFrame, rounds: int = 50) -> DataFrame:
     return out
 
 
-def to_mappings(final: DataFrame) -> DataFrame:
-    return final.where("y_final = 1").select("src_id", "tgt_id", F.lit("equal").alias("relation"), F.round("p_final", 6).alias("p"))
+def to_mappings(final: DataFrame, places: int = 6) -> DataFrame:
+    return final.where("y_final = 1").select("src_id", "tgt_id", F.lit("equal").alias("relation"), F.round("p_final", places).alias("p"))

@@ -95,19 +95,18 @@ def w_testbeds(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = beds.N
 
     done = []
     for name in names:
-        out = []
         p, g = beds.testbed(spark, sf_dir, name)
         p, g = p.cache(), g.cache()
         c = candidates(p).cache()
         rows, found = systems(p, c)
         covered = rows.where("n_soft + n_hard > 0").select("src_id", "tgt_id")
-        found |= {"lexical and logic": bs.lexical_anchors(p), "multi-matcher with repair": bs.weighted_lexical(c, p), "multi-matcher without repair": bs.weighted_lexical(c, p, repair=False), "unsupervised": bs.mean_similarity(c, p)}
-        for system, hit in found.items():
-            out.append(mt.prf(hit, g).withColumn("system", F.lit(system)).withColumn("universe", F.lit("full")))
-            if system in SYSTEMS:
-                out.append(mt.prf(hit.join(covered, ["src_id", "tgt_id"], "left_semi"), g, covered).withColumn("system", F.lit(system)).withColumn("universe", F.lit("covered")))
-        got = [r.asDict() | {"testbed": name} for x in out for r in x.collect()]  # a row a system
-        done += [tuple(r[k] for k in _MEASURES) for r in got]
+        hits = [(k, "full", v, g) for k, v in found.items()] + [(k, "covered", v.join(covered, ["src_id", "tgt_id"], "left_semi"), g.join(covered, ["src_id", "tgt_id"], "left_semi")) for k, v in found.items()]
+        others = {"lexical and logic": bs.lexical_anchors(p), "multi-matcher with repair": bs.weighted_lexical(c, p), "multi-matcher without repair": bs.weighted_lexical(c, p, repair=False), "unsupervised": bs.mean_similarity(c, p)}
+        hits += [(k, "full", v, g) for k, v in others.items()]
+        # all systems in one aggregate
+        mark = lambda df, k, u: df.select("src_id", "tgt_id", F.lit(k).alias("system"), F.lit(u).alias("universe"))
+        r = mt.prf(_rows([mark(v, k, u) for k, u, v, _ in hits]), _rows([mark(own, k, u) for k, u, _, own in hits]), by=["system", "universe"])
+        done += [tuple((x.asDict() | {"testbed": name})[k] for k in _MEASURES) for x in r.collect()]  # a row a system
         for x in (p, g, c, rows):
             x.unpersist()
     all_ = spark.createDataFrame(done, ", ".join(f"{k} {t}" for k, t in _MEASURES.items()))
