@@ -112,7 +112,7 @@ def test_another_model_makes_other_mappings(spark):
 def test_every_function_casts_each_vote_it_can(spark):
     """Two small ontologies on which every labelling function acts."""
     kind = "onto int, elem_id long, name string, label string, comment string, parent string"
-    rows = [(0, 1, "small ring", "small ring", None, "ring"), (0, 2, "red anvil", "red anvil", "a red one", "anvil"), (1, 11, "SmallRing", "small ring", None, "ring"), (1, 12, "SR", "small loop", "", "loop"), (1, 13, "zzz qqq www", "zzz qqq www", None, "x"), (1, 14, "small rings", "small rings", None, "y")]
+    rows = [(0, 1, "small ring", "small ring", None, "ring"), (0, 2, "red anvil", "red anvil", "a red one", "anvil"), (1, 11, "SmallRing", "small ring", None, "ring"), (1, 12, "SR", "small loop", "", "loop"), (1, 13, "zzz qqq www", "zzz qqq www", None, "x"), (1, 14, "small rings", "small rings", None, "y"), (1, 15, "Red Anvil", "red anvil", None, "anvil")]
     lexicon = spark.createDataFrame([("ring", "loop")], "term string, synonym string")
     sub = spark.createDataFrame([(0, 1, "k1"), (1, 11, "k1")], "onto int, elem_id long, child string")
     link = spark.createDataFrame([(0, 1, "E1"), (1, 11, "E1")], "onto int, elem_id long, entity string")
