@@ -312,7 +312,7 @@ _HIT = "hit AS (SELECT * FROM fin WHERE p_final > 0.5)"
 query("ensemble_gnb", f"WITH {_ens} SELECT src_id, tgt_id, round(p_final, 5) AS p_final, CAST(p_final > 0.5 AS INT) AS y_final FROM fin")(lambda s, d: w.checked(s, d).select("src_id", "tgt_id", F.round("p_final", 5).alias("p_final"), "y_final"))
 query("decision_share", f"WITH {_ens} SELECT decided_by, count(*) AS n, round(count(*) / sum(count(*)) OVER (), 6) AS share FROM fin GROUP BY 1")(lambda s, d: en.decision_share(w.checked(s, d)))
 query("mappings", f"WITH {_ens} SELECT src_id, tgt_id, 'equal' AS relation, round(p_final, 5) AS p FROM fin WHERE p_final > 0.5")(lambda s, d: en.to_mappings(w.checked(s, d), 5))
-query("flagship_mappings")(w.flagship)
+query("flagship_mappings")(lambda s, d: w.flagship(s, d, "rf"))
 query("one_to_one_mutual", f"WITH {_ens}, r AS (SELECT src_id, tgt_id, row_number() OVER (PARTITION BY src_id ORDER BY round(p_final, 5) DESC, tgt_id) AS r1, row_number() OVER (PARTITION BY tgt_id ORDER BY round(p_final, 5) DESC, src_id) AS r2 FROM fin WHERE p_final > 0.5) SELECT src_id, tgt_id FROM r WHERE r1 = 1 AND r2 = 1")(lambda s, d: en.mutual_best(w.checked(s, d)).select("src_id", "tgt_id"))
 query("one_to_one_greedy")(lambda s, d: en.greedy(w.checked(s, d)).select("src_id", "tgt_id"))
 query("prf_full", f"WITH {_ens}, {_HIT}, {oc.prf('hit')}")(lambda s, d: mt.prf(w.checked(s, d).where("y_final = 1"), tb.gold(tb.catalogue(s, d))))

@@ -164,9 +164,10 @@ def checked(spark: SparkSession, sf_dir: str) -> DataFrame:
     return en.ensemble(modelled(spark, sf_dir, "gnb", **SETTLED)[1], n_functions())
 
 
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    _, rows = modelled(spark, sf_dir)
-    return en.to_mappings(en.ensemble(rows, n_functions(BIG)))
+def flagship(spark: SparkSession, sf_dir: str, model: str = "gnb") -> DataFrame:
+    """Mappings of the ensemble; gnb learns in one pass, the other models use all features and encoder B."""
+    _, rows = modelled(spark, sf_dir, model)
+    return en.to_mappings(en.ensemble(rows, n_functions(lb.CORE if model == "gnb" else BIG)))
 
 
 def _rows(parts: list[DataFrame]) -> DataFrame:
