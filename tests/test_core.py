@@ -169,3 +169,13 @@ def test_label_runs_the_generator_until_it_settles(spark):
     far = lambda lab: lab.join(more, ids).agg(F.max(F.abs(F.col("p_soft") - F.col("settled")))).first()[0]
     assert far(w.label(p, v)) < 0.01
     assert far(w.label(p, v, **q.SETTLED)) < 0.01
+
+
+@pytest.mark.parametrize("name", ["st_session"])
+def test_stream_results_stay_with_the_executors(spark, name):
+    """The result lies in files, not in a memory table of the driver, and no session is left open at the end of the data."""
+    got = q.QUERIES[name](spark, SF)
+    assert "FileScan parquet" in got._jdf.queryExecution().executedPlan().toString()
+    c = duckdb.connect()
+    c.execute(f"CREATE VIEW events AS SELECT * FROM '{SF}/events.parquet'")
+    assert sorted(tuple(r) for r in got.collect()) == sorted(tuple(r) for r in c.execute(q.SQL[name]).fetchall())
