@@ -171,7 +171,7 @@ def test_label_runs_the_generator_until_it_settles(spark):
     assert far(w.label(p, v, **q.SETTLED)) < 0.01
 
 
-@pytest.mark.parametrize("name", ["st_session"])
+@pytest.mark.parametrize("name", ["st_session", "st_dedup"])
 def test_stream_results_stay_with_the_executors(spark, name):
     """The result lies in files, not in a memory table of the driver, and no session is left open at the end of the data."""
     got = q.QUERIES[name](spark, SF)
