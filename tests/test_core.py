@@ -33,6 +33,29 @@ def test_oracle(spark, name):
     assert norm([tuple(r[k] for k in cols) for r in got.collect()]) == norm([tuple(r[i] for i in at) for r in cur.fetchall()])
 
 
+def test_greedy_takes_all_there_is(spark):
+    """A chain on which every round can take one pair only: more rounds than any fixed number of them."""
+    rows = [(k // 2 + k % 2, k // 2, 1, 1 - k / 1000) for k in range(105)]
+    got = {tuple(r) for r in en.greedy(spark.createDataFrame(rows, "src_id long, tgt_id long, y_final int, p_final double")).select("src_id", "tgt_id").collect()}
+    assert got == {(k, k) for k in range(53)}
+    assert en.greedy(spark.createDataFrame(rows, "src_id long, tgt_id long, y_final int, p_final double").where("y_final = 0")).count() == 0
+
+
+@pytest.mark.parametrize("model", ["gnb", "rf", "nn"])
+def test_rows_of_a_model_are_read_from_a_table(spark, model):
+    """What a model learns from and predicts is read, not made again behind every step."""
+    plans = []
+    real = w.Discriminative.fit
+    fit = lambda self, train, *y: plans.append(train) or real(self, train, *y)
+    with pytest.MonkeyPatch.context() as m:
+        m.setattr(w.Discriminative, "fit", fit)
+        m.setattr(w, "gaussian_bayes", lambda train, rows, f: plans.append(train) or rows)
+        p = spark.createDataFrame([(o, o * 100 + k, f"word{k} x{k % 3}", f"word{k} x{k % 3}", None, "y") for o in (0, 1) for k in range(8)], "onto int, elem_id long, name string, label string, comment string, parent string")
+        p = pf.complete(p, tb.lexicon(spark))
+        w.modelled(spark, "", model, p=p if model == "gnb" else encoders.attach(p, encoders.indexed(p)))
+    assert plans[0]._jdf.queryExecution().optimizedPlan().toString().count("Relation [") == 1
+
+
 def test_names(spark):
     row = spark.createDataFrame([("SmallRings_of-Gold2",)], "n string").select(tx.split_name(F.col("n")).alias("t")).select("t", tx.acronym(F.col("t")).alias("a"), tx.stems(F.col("t")).alias("s")).first()
     assert row["t"] == ["small", "rings", "of", "gold", "2"] and row["a"] == "srg2" and row["s"][1] == "ring"
