@@ -202,3 +202,11 @@ def test_stream_results_stay_with_the_executors(spark, name):
     c = duckdb.connect()
     c.execute(f"CREATE VIEW events AS SELECT * FROM '{SF}/events.parquet'")
     assert sorted(tuple(r) for r in got.collect()) == sorted(tuple(r) for r in c.execute(q.SQL[name]).fetchall())
+
+
+@pytest.mark.parametrize("name", ["block_s_curve"])
+def test_figures_come_from_the_catalogue(spark, name):
+    """The counts add up to the candidates."""
+    got = q.QUERIES[name](spark, SF)
+    assert got.agg(F.sum("n")).first()[0] == q.QUERIES["block_candidates_fixed"](spark, SF).count()
+    test_oracle(spark, name)
