@@ -204,7 +204,7 @@ def test_stream_results_stay_with_the_executors(spark, name):
     assert sorted(tuple(r) for r in got.collect()) == sorted(tuple(r) for r in c.execute(q.SQL[name]).fetchall())
 
 
-@pytest.mark.parametrize("name", ["block_s_curve"])
+@pytest.mark.parametrize("name", ["block_s_curve", "ensemble_weights"])
 def test_figures_come_from_the_catalogue(spark, name):
     """The counts add up to the candidates."""
     got = q.QUERIES[name](spark, SF)
