@@ -210,3 +210,10 @@ def test_figures_come_from_the_catalogue(spark, name):
     got = q.QUERIES[name](spark, SF)
     assert got.agg(F.sum("n")).first()[0] == q.QUERIES["block_candidates_fixed"](spark, SF).count()
     test_oracle(spark, name)
+
+
+def test_composite_columns_are_read(spark, tmp_path):
+    """A column takes part if the table holds a value of it."""
+    spark.createDataFrame([(1, None), (2, None)], "a_key long, a_none long").write.parquet(f"{tmp_path}/t.parquet")
+    assert [tuple(r) for r in tb.schema_columns(spark, str(tmp_path), ["t"]).collect()] == [("t", "a_key", "bigint")]
+    assert "FileScan parquet" in q.QUERIES["sm_composite"](spark, SF)._jdf.queryExecution().executedPlan().toString()
