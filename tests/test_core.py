@@ -168,6 +168,19 @@ def test_jaccard_pairs_by_brute_force(spark):
     assert got == want and got
 
 
+def test_jaccard_pairs_move_only_sets_that_nearly_match(spark, monkeypatch):
+    """Copies, near copies and ids that are null; sets that merely share a common token are not moved to be compared."""
+    rng, tables = np.random.default_rng(3), {}
+    sets = [(int(k % 2), k, sorted({f"w{v}" for v in rng.zipf(1.3, 60) % 4000})) for k in range(300)]
+    sets += [(1 - o, 1000 + k, t) for o, k, t in sets[:20]] + [(1 - o, 2000 + k, [*t[:-3], f"x{k}"]) for o, k, t in sets[20:60]] + [(1, None, sets[0][2])]
+    monkeypatch.setattr(beds, "kept", lambda df, name, *a, f=beds.kept: tables.setdefault(name, f(df, name, *a)))
+    got = sorted(map(tuple, beds.jaccard_pairs(spark.createDataFrame(sets, "onto int, elem_id long, tokens array<string>"), 60).collect()), key=repr)
+    near = lambda x, y: 100 * len(x & y) >= 60 * len(x | y)
+    want = sorted(((a, b) for p, a, x in sets if p == 0 for q, b, y in sets if q == 1 and near(set(x), set(y))), key=repr)
+    assert got == want and (0, None) in got
+    assert tables["met"].count() < 2 * len(want)
+
+
 def test_tasks_stay_apart(spark):
     p, gold = beds.testbed(spark, SF, "catalogue7")
     side = {r["elem_id"]: (r["task"], r["onto"]) for r in p.select("elem_id", "task", "onto").collect()}
