@@ -197,6 +197,19 @@ def test_containment_needs_the_whole_passage(spark, tmp_path):
     assert [tuple(r) for r in q.QUERIES["w_containment"](spark, str(tmp_path)).select("item_id", "doc_id").collect()] == [(1, 10)]
 
 
+def test_w_ensemble_is_one_aggregate_over_tables(spark):
+    """Each row is what the measures give on its own, and no step that made the pairs is left in the plan."""
+    got = w.w_ensemble(spark, SF)
+    assert got._jdf.queryExecution().optimizedPlan().toString().count("Join FullOuter") == 1
+    p, rows = w.modelled(spark, SF, "gnb")
+    covered, g = rows.where("n_soft + n_hard > 0"), tb.gold(p)
+    want = []
+    for mode in ("lg", "dm", "em", "em_nohard"):
+        hit = en.ensemble(rows, w.n_functions(), mode).where("y_final = 1")
+        want += [(*mt.prf(hit, g).first(), mode, "full"), (*mt.prf(hit.join(covered, ["src_id", "tgt_id"], "left_semi"), g, covered).first(), mode, "covered")]
+    assert sorted(map(tuple, got.collect()), key=repr) == sorted(want, key=repr) and got.columns[-2:] == ["mode", "universe"]
+
+
 def test_label_runs_the_generator_until_it_settles(spark):
     p = w.profiles(spark, SF).cache()
     v = w.votes(p, w.candidates(p)).cache()
