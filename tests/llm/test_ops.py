@@ -115,6 +115,14 @@ def test_op7_edited_copies(spark):
     assert {r["doc_id"]: r["component_id"] for r in got} == comp
 
 
+def test_op7_parity_bits_shut_out_pairs_on_rare_shingles(spark):
+    """Of two sets of 100, a link leaves room for 28 differences: bits that differ in 64 places exclude it where they meet."""
+    kinds = "s long, rep long, n int, l int, at int, comp long, head long, strict boolean, room long, end long, cold int, dead int, q0 long, q1 long, q2 long, q3 long"
+    row = lambda rep, q: (5, rep, 100, 1, 0, rep, 1, False, 0, near.FAR, 15, 0, q, 0, 0, 0)
+    pairs = lambda q: [tuple(r) for r in near._open_pairs(spark.createDataFrame([row(1, 0), row(2, q)], kinds), 75).collect()]
+    assert pairs((1 << 28) - 1) == [(1, 2)] and pairs(-1) == []
+
+
 def test_op1_rules_and_links(spark):
     page = lambda i, u, links=(): (i, u, "".join(f'<a href="{x}">x</a>' for x in links))
     rows = [
