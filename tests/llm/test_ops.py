@@ -123,6 +123,20 @@ def test_op7_parity_bits_shut_out_pairs_on_rare_shingles(spark):
     assert pairs((1 << 28) - 1) == [(1, 2)] and pairs(-1) == []
 
 
+def test_worker_functions_give_memory_back(monkeypatch):
+    """A Python worker lives on after its partition and must not hold what it no longer uses."""
+    import pyarrow as pa
+
+    from weavealign.llm import common
+
+    calls = []
+    monkeypatch.setattr(common, "release", lambda: calls.append(1))
+    texts = pa.RecordBatch.from_arrays([pa.array([1]), pa.array(["some words of a text"])], ["doc_id", "text"])
+    assert sum(b.num_rows for b in near._count(5)(iter([texts.select([1])]))) == 1
+    assert sum(b.num_rows for b in packing._tokenise("byte_bpe_50k.json", 2048, 512)(iter([texts]))) == 1
+    assert len(calls) == 2
+
+
 def test_op1_rules_and_links(spark):
     page = lambda i, u, links=(): (i, u, "".join(f'<a href="{x}">x</a>' for x in links))
     rows = [
