@@ -243,3 +243,15 @@ def test_composite_columns_are_read(spark, tmp_path):
     spark.createDataFrame([(1, None), (2, None)], "a_key long, a_none long").write.parquet(f"{tmp_path}/t.parquet")
     assert [tuple(r) for r in tb.schema_columns(spark, str(tmp_path), ["t"]).collect()] == [("t", "a_key", "bigint")]
     assert "FileScan parquet" in q.QUERIES["sm_composite"](spark, SF)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_feature_selection_trains_no_model_that_it_does_not_read(spark, monkeypatch):
+    from weavealign import queries, workloads
+    from weavealign.operators.features import FEATURES
+
+    rows = spark.createDataFrame([(k, k, float(k % 2), *[float(k % 2 + j * (k % 3)) for j in range(17)]) for k in range(48)], "src_id long, tgt_id long, p_train double, " + ", ".join(f"{f} double" for f in FEATURES))
+    monkeypatch.setattr(workloads, "profiles", lambda *a: None)
+    monkeypatch.setattr(workloads, "labelled", lambda *a, **k: rows)
+    monkeypatch.setattr(workloads, "predicted", lambda *a: 1 / 0)
+    found = {r["feature"] for r in queries.feature_selection(spark, "").collect()}
+    assert found and found <= set(FEATURES)
