@@ -123,6 +123,29 @@ def test_op7_parity_bits_shut_out_pairs_on_rare_shingles(spark):
     assert pairs((1 << 28) - 1) == [(1, 2)] and pairs(-1) == []
 
 
+def test_op7_parity_bits_tell_large_sets_apart(spark):
+    """Two texts of about 400 shingles that share two thirds of all are no pair; 256 bits could not tell. Larger sets than bits can tell apart have none."""
+    import pyarrow as pa
+    from types import SimpleNamespace
+
+    words = [f"w{i}" for i in range(404)]
+    other = [f"x{i}" if i % 26 == 5 else w for i, w in enumerate(words)]  # 16 words, 80 shingles
+    near_copy = [f"y{i}" if i % 52 == 5 else w for i, w in enumerate(words)]  # 8 words, 40 shingles
+    long = [f"z{i}" for i in range(2 * near.BITS + 5)]
+    texts = [" ".join(w) for w in (words, other, near_copy, long)]
+    batch = pa.RecordBatch.from_arrays([pa.array([1, 2, 3, 4]), pa.array([1, 2, 3, 4]), pa.array(texts)], ["doc_id", "th", "text"])
+    none = SimpleNamespace(value=(np.zeros(near.COUNTERS, np.uint8), np.zeros(near.COUNTERS, np.float32)))
+    made = [r for b in near._profile(5, 75, none)(iter([batch])) for r in b.to_pylist()]
+    assert [r["n"] for r in made[:3]] == [400] * 3 and {made[3][q] for q in near.QUADS} == {None}
+    sets = [shingles(t) for t in texts]
+    assert 3 * len(sets[0] & sets[1]) >= 2 * len(sets[0] | sets[1]) and 4 * len(sets[0] & sets[1]) < 3 * len(sets[0] | sets[1])
+    assert 4 * len(sets[0] & sets[2]) >= 3 * len(sets[0] | sets[2])
+    kinds = "s long, rep long, n int, l int, at int, comp long, head long, strict boolean, room long, end long, cold int, dead int, " + ", ".join(f"{q} long" for q in near.QUADS)
+    row = lambda r: (5, r["doc_id"], r["n"], 1, 0, r["doc_id"], 1, False, 0, near.FAR, 60, 0, *[r[q] for q in near.QUADS])
+    pairs = lambda i: [tuple(r) for r in near._open_pairs(spark.createDataFrame([row(made[0]), row(made[i])], kinds), 75).collect()]
+    assert pairs(1) == [] and pairs(2) == [(1, 3)]
+
+
 def test_worker_functions_give_memory_back(monkeypatch):
     """A Python worker lives on after its partition and must not hold what it no longer uses."""
     import pyarrow as pa
