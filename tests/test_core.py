@@ -255,3 +255,21 @@ def test_feature_selection_trains_no_model_that_it_does_not_read(spark, monkeypa
     monkeypatch.setattr(workloads, "predicted", lambda *a: 1 / 0)
     found = {r["feature"] for r in queries.feature_selection(spark, "").collect()}
     assert found and found <= set(FEATURES)
+
+
+def test_overlap_pairs_are_made_once(spark, monkeypatch):
+    """Each pair at its first shared token, with cells or without, and not gathered from its tokens."""
+    import random
+
+    draw = random.Random(1)
+    bags = [(k % 2, k % 3 % 2, k, [f"t{min(draw.randrange(30), draw.randrange(30))}" for _ in range(draw.randrange(8))]) for k in range(120)]
+    bags = [(t, o, k, sorted(set(b)) + [None] * (k % 5 == 0)) for t, o, k, b in bags]
+    p = spark.createDataFrame(bags, "task int, onto int, elem_id long, bag array<string>")
+    want = {(a, b, n) for s, o, a, x in bags for t, u, b, y in bags if (s, o, u) == (t, 0, 1) and (n := len(set(x) & set(y) - {None})) >= 3}
+    for most in (22, 3):
+        monkeypatch.setattr(bl, "MEETINGS", most)
+        got = bl.overlap_pairs(p, 3)
+        assert sorted(map(tuple, got.collect())) == sorted(want) and want
+        assert "Aggregate" not in got._jdf.queryExecution().optimizedPlan().toString()
+    pairs, gold = spark.createDataFrame([(1, 2), (3, 4)], "src_id long, tgt_id long"), spark.createDataFrame([(1, 2), (1, 2), (5, 6)], "src_id long, tgt_id long")
+    assert tuple(mt.blocking_report(pairs, gold, 2, 5).first()) == (10, 2, 0.8, 0.666667)
