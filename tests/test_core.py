@@ -3,6 +3,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from weavealign import meet
 from weavealign import queries as q
 from weavealign import workloads as w
 from weavealign.functions import text as tx
@@ -273,3 +274,16 @@ def test_overlap_pairs_are_made_once(spark, monkeypatch):
         assert "Aggregate" not in got._jdf.queryExecution().optimizedPlan().toString()
     pairs, gold = spark.createDataFrame([(1, 2), (3, 4)], "src_id long, tgt_id long"), spark.createDataFrame([(1, 2), (1, 2), (5, 6)], "src_id long, tgt_id long")
     assert tuple(mt.blocking_report(pairs, gold, 2, 5).first()) == (10, 2, 0.8, 0.666667)
+
+
+def test_jaccard_pairs_are_not_gathered_from_their_tokens(spark, monkeypatch):
+    """Prefixes meet in cells of several blocks, sizes far apart among them, and what passes is moved without an aggregate of pairs."""
+    rng, plans = np.random.default_rng(4), {}
+    sets = [(int(k % 2), k, sorted({f"w{v}" for v in rng.zipf(1.2, int(rng.choice([1, 2, 9, 40, 250]))) % 900})) for k in range(240)]
+    sets += [(1 - o, 1000 + k, t[: len(t) - len(t) // 3]) for o, k, t in sets[:80]]
+    monkeypatch.setattr(meet, "TOKENS", 300)
+    monkeypatch.setattr(beds, "kept", lambda df, name, *a, f=beds.kept: plans.update({name: df._jdf.queryExecution().optimizedPlan().toString()}) or f(df, name, *a))
+    got = sorted(map(tuple, beds.jaccard_pairs(spark.createDataFrame(sets, "onto int, elem_id long, tokens array<string>"), 60).collect()))
+    want = sorted((a, b) for p, a, x in sets if p == 0 for q, b, y in sets if q == 1 and x and 100 * len(set(x) & set(y)) >= 60 * len(set(x) | set(y)))
+    assert got == want and len(want) > 100
+    assert "Aggregate" not in plans["met"]
