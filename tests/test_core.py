@@ -287,3 +287,46 @@ def test_jaccard_pairs_are_not_gathered_from_their_tokens(spark, monkeypatch):
     want = sorted((a, b) for p, a, x in sets if p == 0 for q, b, y in sets if q == 1 and x and 100 * len(set(x) & set(y)) >= 60 * len(set(x) | set(y)))
     assert got == want and len(want) > 100
     assert "Aggregate" not in plans["met"]
+
+
+def test_weak_vs_gold_learns_from_every_part_in_every_fold(spark, monkeypatch):
+    """15 parts, 10 folds of one class balance, both kinds of labels, on features of all encoders; and a part may have one class."""
+    import inspect
+
+    from weavealign.operators.discriminative import Discriminative
+    from weavealign.operators.features import FEATURES
+
+    cols = "src_id long, tgt_id long, p_train double, " + ", ".join(f"{f} double" for f in FEATURES)
+    rows = spark.createDataFrame([(k, k if k % 8 == 0 else k + 1, 0.9 if k % 8 == 0 else 0.1, *[float(k % 8 == 0)] * 17) for k in range(640)], cols)
+    encoders, fits, tests = [], [], []
+
+    class Forest:
+        def __init__(self, model, features):
+            assert (model, features) == ("rf", FEATURES)
+
+        def fit(self, train, y):
+            fits.append((y, {(r["src_id"], r["c"]) for r in train.select("src_id", F.col(y).alias("c")).collect()}))
+            return self
+
+        def predict(self, test):
+            tests.append({r["src_id"] for r in test.collect()})
+            return test.withColumn("p_dm", F.col("f01"))
+
+    monkeypatch.setattr(w, "Discriminative", Forest)
+    monkeypatch.setattr(w, "AT_ONCE", 1)
+    monkeypatch.setattr(w, "labelled", lambda *a, **k: rows)
+    monkeypatch.setattr(w, "profiles", lambda s, d, encoder=None: encoders.append(encoder))
+    monkeypatch.setattr(w.tb, "gold", lambda p: rows.where("src_id = tgt_id").select("src_id", "tgt_id"))
+    given = {k: x.default for k, x in inspect.signature(w.w_weak_vs_gold).parameters.items()}
+    assert given["shares"] == tuple(k / 20 for k in range(1, 16)) and given["folds"] == 10
+    shares = given["shares"][::7]
+    got = w.w_weak_vs_gold(spark, "", shares, 2).collect()
+    assert encoders == ["indexed"] and len(fits) == 12 and {(r["labels"], r["share"], r["fold"]) for r in got} == {(x, s, k) for x in ("weak", "gold") for s in shares for k in (0, 1, None)}
+    for n, (y, part) in enumerate(fits):
+        share = shares[n // 2 % 3]
+        assert y == ("y_train", "y_gold")[n % 2] and abs(sum(c for _, c in part) - 80 * share) <= 1 and abs(len(part) - 640 * share) <= 2
+        assert not {k for k, _ in part} & tests[n]
+        assert share < 0.75 or len(part) + len(tests[n]) == 640
+    assert all((r["tp"], r["fp"], r["fn"]) in ((20, 0, 0), (None, None, None)) and r["f1"] == 1 and r["f1_se"] in (None, 0) for r in got) and len(got) == 18
+    model = Discriminative("rf").fit(rows.where("src_id % 8 = 1").withColumn("y_train", F.lit(0)))
+    assert model.predict(rows).where("p_dm > 0.5").count() == 0
