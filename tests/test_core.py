@@ -330,3 +330,15 @@ def test_weak_vs_gold_learns_from_every_part_in_every_fold(spark, monkeypatch):
     assert all((r["tp"], r["fp"], r["fn"]) in ((20, 0, 0), (None, None, None)) and r["f1"] == 1 and r["f1_se"] in (None, 0) for r in got) and len(got) == 18
     model = Discriminative("rf").fit(rows.where("src_id % 8 = 1").withColumn("y_train", F.lit(0)))
     assert model.predict(rows).where("p_dm > 0.5").count() == 0
+
+
+def test_blocking_report_moves_only_pairs_that_may_be_gold(spark, monkeypatch):
+    """All pairs are counted where they are made; gold given twice counts twice, and an empty blocker keeps none."""
+    tables = {}
+    monkeypatch.setattr(mt, "kept", lambda df, name, f=mt.kept: tables.setdefault(name, f(df, name)))
+    pairs = spark.range(40_000).select((F.col("id") % 200).alias("src_id"), F.floor(F.col("id") / 200).alias("tgt_id"))
+    gold = spark.createDataFrame([(k, 2 * k) for k in range(150)] + [(3, 6)], "src_id long, tgt_id long")
+    assert tuple(mt.blocking_report(pairs, gold, 300, 300).first()) == (90_000, 40_000, round(1 - 4 / 9, 6), round(101 / 151, 6))
+    assert tables["near"].count() < 400
+    tables.clear()
+    assert tuple(mt.blocking_report(pairs.where("src_id < 0"), gold, 300, 300).first()) == (90_000, 0, 1.0, 0.0)
